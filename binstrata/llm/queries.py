@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from binstrata.llm import bpe, exact_dedup, simhash
+from binstrata.llm import bpe, exact_dedup, mixing, simhash
 from binstrata.llm.common import table
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -43,3 +43,43 @@ FROM d WINDOW same AS (PARTITION BY t)
 @query
 def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
+@query
+def op10_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents")).drop("start")
+
+
+ORACLES["op10_mix_sources"] = rf"""
+WITH sized AS (
+  SELECT doc_id AS id, source,
+         CAST(CASE WHEN text IS NULL THEN 0 ELSE len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')) END AS BIGINT) AS size
+  FROM documents),
+sums AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM sized GROUP BY source),
+numbered AS (SELECT *, row_number() OVER (ORDER BY source IS NULL, source) AS no FROM sums),
+weighted AS (SELECT *, CASE (no - 1) % 3 WHEN 0 THEN 3.0::DOUBLE WHEN 1 THEN 1.0::DOUBLE ELSE 2.0::DOUBLE END AS weight,
+                    source_size * 2.0::DOUBLE AS bound FROM numbered),
+filling AS (SELECT *, (SELECT sum(source_size) FROM weighted) * 1.5::DOUBLE AS total,
+                   sum(bound) OVER (ORDER BY bound / weight, no ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - bound AS before,
+                   sum(weight) OVER (ORDER BY bound / weight, no ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS open
+            FROM weighted),
+level AS (SELECT coalesce(max((total - before) / open) FILTER (WHERE (total - before) / open <= bound / weight), 0.0::DOUBLE) AS v FROM filling),
+goals AS (SELECT source, no, source_size, least(bound, v * weight) AS target, CAST(round(least(bound, v * weight)) AS BIGINT) AS words FROM filling, level),
+spread AS (SELECT no, source_size, words, CAST(sum(words) OVER (ORDER BY no ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS HUGEINT) AS upto,
+                  CAST((SELECT sum(words) FROM goals) AS HUGEINT) AS total FROM goals),
+stretches AS (SELECT no, source_size, greatest(1, CAST(ceil(total / {mixing.SLOTS}::DOUBLE) AS BIGINT)) AS words,
+                     (upto - words) * {mixing.POINTS} // total AS low, upto * {mixing.POINTS} // total AS high, total FROM spread WHERE words > 0),
+slots AS (SELECT unnest(range(1, 1 + (SELECT CAST(max((total + words - 1) // words) AS BIGINT) FROM stretches))) AS slot),
+hits AS (SELECT s.no, count(*) AS n FROM slots JOIN stretches s
+         ON (slot::HUGEINT * {mixing.GOLDEN}) % {mixing.POINTS} >= s.low AND (slot::HUGEINT * {mixing.GOLDEN}) % {mixing.POINTS} < s.high GROUP BY s.no),
+ring AS (SELECT s.no, s.source_size, s.words, least(h.n, 2 * ((s.source_size + s.words - 1) // s.words)) AS n,
+                (s.source_size + s.words - 1) // s.words AS blocks FROM stretches s JOIN hits h USING (no)),
+used AS (SELECT no, n // blocks AS rounds, least(source_size, (n % blocks) * words) AS rest FROM ring),
+placed AS (SELECT d.id, d.size, g.source_size, g.target, g.no,
+                  sum(d.size) OVER (PARTITION BY g.no ORDER BY substr(md5(concat('0:', CAST(d.id AS VARCHAR))), 1, 8), d.id, d.size
+                                    ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - d.size AS start
+           FROM sized d JOIN goals g ON d.source IS NOT DISTINCT FROM g.source)
+SELECT p.id AS doc_id, p.size, p.source_size, p.target,
+       CAST(coalesce(u.rounds * p.size + least(p.size, greatest(0, u.rest - p.start)), 0) AS BIGINT) AS taken
+FROM placed p LEFT JOIN used u USING (no)
+"""
