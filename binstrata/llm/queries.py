@@ -5,9 +5,10 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from binstrata.llm import bpe, exact_dedup, mixing, simhash
-from binstrata.llm.common import table
+from binstrata.llm import bpe, exact_dedup, langid, mixing, simhash, toxicity
+from binstrata.llm.common import held_out, table
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -83,3 +84,21 @@ SELECT p.id AS doc_id, p.size, p.source_size, p.target,
        CAST(coalesce(u.rounds * p.size + least(p.size, greatest(0, u.rest - p.start)), 0) AS BIGINT) AS taken
 FROM placed p LEFT JOIN used u USING (no)
 """
+
+
+#: A document is rejected from this score on.
+TOXIC_FROM = 0.3
+
+
+@query
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    machine = toxicity.train(docs.where(~held_out()), labels.where(~held_out()))
+    return toxicity.score(docs, machine).select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= TOXIC_FROM).cast("int").alias("predicted"))
+
+
+@query
+def op8_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    model = langid.train(docs.where(~held_out()))
+    return langid.identify(docs, model, spans=False).select("doc_id", held_out().alias("held_out"), "lang_pred", "score")
