@@ -21,16 +21,21 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir.rstrip('/')}/{name}.parquet")
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """A reliable checkpoint in the shared folder; a lost executor does not lose it.
+def shared_folder(spark: SparkSession) -> str:
+    """The session's folder for checkpoints, which the driver and all executors see.
 
-    The folder comes from the session (`spark.checkpoint.dir`); only a session without
-    one, as in tests, gets a temporary folder of its own.
+    It comes from the session (`spark.checkpoint.dir`); only a session without one, as
+    in tests, gets a temporary folder of its own.
     """
-    spark = df.sparkSession
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
         context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="binstrata-"))
+    return context.getCheckpointDir()
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """A reliable checkpoint in the shared folder; a lost executor does not lose it."""
+    shared_folder(df.sparkSession)
     return df.checkpoint()
 
 

@@ -130,3 +130,25 @@ def mix(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_co
     taken = pieces.join(times, ["no", "block"]).groupBy("no", "start", "id", "size").agg(F.sum(overlap * F.col("times")).cast("long").alias("taken"))
     out = placed.join(taken.select(F.col("no").alias("tn"), F.col("start").alias("ts"), F.col("id").alias("ti"), F.col("size").alias("tz"), "taken"), (F.col("no") == F.col("tn")) & (F.col("start") == F.col("ts")) & F.col("id").eqNullSafe(F.col("ti")) & (F.col("size") == F.col("tz")), "left")
     return out.select(F.col("id").alias(id_col), "size", "source_size", "target", F.coalesce("taken", F.lit(0).cast("long")).alias("taken"), "start")
+
+
+def first_words(text: Column, n: Column) -> Column:
+    """A text up to the end of its n-th word, blanks as they are."""
+    pieces = F.split(text, rf"(?<=[^\x20\x09-\x0D])(?=[\x20\x09-\x0D])", -1)  # each piece but blanks at the end holds one word
+    return F.array_join(F.slice(pieces, 1, n.cast("int")), "")
+
+
+def mixed_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """The mix itself: each row as often as it is taken, with all its columns.
+
+    A row taken once and a half comes once whole and once cut after the last word taken;
+    where a source's schedule starts anew, so does the document. Rows without words are
+    never taken. Rows that repeat an id are taken alike.
+    """
+    taken = mix(df, id_col, text_col, **options).where("taken > 0").groupBy(F.col(id_col).alias("mix_id")).agg(F.max("taken").alias("mix_taken"), F.max("size").alias("mix_size"))
+    rows = df.join(taken, F.col(id_col).eqNullSafe(F.col("mix_id")))
+    rounds = F.sequence(F.lit(1).cast("long"), F.expr("(mix_taken + mix_size - 1) div mix_size"))
+    rows = rows.withColumn("mix_round", F.explode(rounds))
+    part = F.col("mix_taken") - (F.col("mix_round") - 1) * F.col("mix_size")
+    text = F.when(part >= F.col("mix_size"), F.col(text_col)).otherwise(first_words(F.col(text_col), part))
+    return rows.withColumn(text_col, text).drop("mix_id", "mix_taken", "mix_size", "mix_round")

@@ -169,3 +169,17 @@ def score(docs: DataFrame, machine: Machine, id_col: str = "doc_id", text_col: s
 
     kind = dict(docs.dtypes)[id_col]
     return docs.select(docs[id_col].alias("id"), docs[text_col].cast("string")).mapInArrow(run, f"id {kind}, score double").withColumnRenamed("id", id_col)
+
+
+def keep_below(docs: DataFrame, machine: Machine, limit: float, text_col: str = "text", key: str = "toxicity") -> DataFrame:
+    """The rows, with all their columns, whose texts score below `limit`; nothing is shuffled."""
+    shared = docs.sparkSession.sparkContext.broadcast(machine)
+    at = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        model = shared.value
+        reader = once_per_worker((key, model.bias, float(model.weights.sum())), lambda: Reader({b: i for i, b in enumerate(model.buckets.tolist())}))
+        for part in slices(batches):
+            yield part.filter(pa.array([model.score(reader.read(t)) < limit for t in part.column(at).to_pylist()], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
