@@ -12,9 +12,10 @@ from __future__ import annotations
 import re
 import zlib
 from bisect import bisect_right
-from collections import Counter
+from collections import Counter, defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -25,7 +26,7 @@ from binstrata.llm.common import once_per_worker, slices
 
 BUCKETS = 1 << 16
 WORD = re.compile(r"[^\W\d_]+")
-WORDS_KEPT = 300_000
+WORDS_KEPT = 500_000
 WORDS_COUNTED = 500_000
 #: Words whose scores are held at once; a longer text is taken alone.
 WORDS_AT_ONCE = 400_000
@@ -69,17 +70,32 @@ def script(word: str) -> str:
 
 
 def words_of(text: str) -> list[str]:
-    """Lower-cased words, as many as the text itself has."""
-    low = text.lower()
-    if len(low) == len(text):
-        return WORD.findall(low)
-    return [w.lower() for w in WORD.findall(text)]  # a letter became two
+    return [w.lower() for w in WORD.findall(text)]
 
 
-def runs(word: str) -> list[int]:
+class Buckets(dict):
+    """Letter runs to their buckets; there are few, so they are remembered."""
+
+    def __missing__(self, run: str) -> int:
+        if len(self) > WORDS_KEPT:
+            self.clear()
+        self[run] = bucket = zlib.crc32(run.encode("utf-8")) % BUCKETS
+        return bucket
+
+
+class ScriptNumbers(dict):
+    """First letters to the numbers of their scripts."""
+
+    def __missing__(self, letter: str) -> int:
+        self[letter] = number = SCRIPT_NAMES.index(script(letter))
+        return number
+
+
+def runs(word: str, bucket_of: Buckets) -> list[int]:
     marked = f"^{word}$"
-    found = list(word) + [marked[i : i + 2] for i in range(len(marked) - 1)] + [marked[i : i + 3] for i in range(len(marked) - 2)]
-    return [zlib.crc32(r.encode("utf-8")) % BUCKETS for r in found]
+    n = len(word)
+    found = [*word, *[marked[i : i + 2] for i in range(n + 1)], *[marked[i : i + 3] for i in range(n)]]
+    return list(map(bucket_of.__getitem__, found))
 
 
 @dataclass
@@ -91,10 +107,13 @@ class Model:
     allowed: np.ndarray
     penalty: float
 
-    def word_scores(self, word: str) -> np.ndarray:
-        scores = self.logs[runs(word)].sum(axis=0)
-        fit = self.allowed[SCRIPT_NAMES.index(script(word))]
-        return np.where(fit, scores, scores.min() - 1000.0) if fit.any() else scores
+    def word_scores(self, found: list[list[int]], scripts: list[int]) -> np.ndarray:
+        """Scores of words given by their buckets and scripts, all at once."""
+        starts = np.cumsum([0, *map(len, found[:-1])])
+        scores = np.add.reduceat(self.logs[np.fromiter(chain.from_iterable(found), dtype=np.int64)], starts, axis=0)
+        fit = self.allowed[scripts]
+        fit |= ~fit.any(axis=1, keepdims=True)
+        return np.where(fit, scores, scores.min(axis=1, keepdims=True) - 1000.0)
 
 
 def train(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", penalty: float = 12.0, least_share: float = 0.002) -> Model:
@@ -108,19 +127,26 @@ def train(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", penal
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         totals: dict[str, np.ndarray] = {}
         words: dict[str, Counter] = {}
+        bucket_of, script_of = Buckets(), ScriptNumbers()
 
         def settle() -> None:
             for lang, counter in words.items():
                 total = totals.setdefault(lang, np.zeros(BUCKETS + len(SCRIPT_NAMES), dtype=np.int64))
-                for word, n in counter.items():
-                    for bucket in runs(word):
-                        total[bucket] += n
-                    total[BUCKETS + SCRIPT_NAMES.index(script(word))] += n * len(word)
+                split, heads, scripts = Counter(), defaultdict(int), defaultdict(int)
+                for piece, n in counter.items():
+                    for word in words_of(piece):
+                        split[word] += n
+                for word, n in split.items():
+                    scripts[script_of[word[0]]] += n * len(word)
+                    for bucket in runs(word, bucket_of):
+                        heads[bucket] += n
+                for at, n in (*heads.items(), *((BUCKETS + i, n) for i, n in scripts.items())):
+                    total[at] += n
             words.clear()
 
         for part in slices(batches):
             for lang, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                words.setdefault(lang, Counter()).update(words_of(text))
+                words.setdefault(lang, Counter()).update(text.split())
             if sum(map(len, words.values())) > WORDS_COUNTED:
                 settle()
         settle()
@@ -178,32 +204,70 @@ def viterbi(scores: np.ndarray, lengths: np.ndarray, penalty: float) -> np.ndarr
     return labels
 
 
-class Labeller:
+class Labeller(dict):
+    """Pieces between blanks to the rows of `table` that hold their words' scores."""
+
     def __init__(self, model: Model):
+        super().__init__()
         self.model = model
-        self.known: dict[str, int] = {}
-        self.table = np.zeros((WORDS_KEPT, len(model.languages)), dtype=np.float32)
-
-    def rows_of(self, words: list[str]) -> np.ndarray:
-        """Scores of words in turn; words seen before are looked up."""
-        out = np.empty((len(words), len(self.model.languages)), dtype=np.float32)
-        for at in range(0, len(words), 100_000):
-            part = words[at : at + 100_000]
-            if len(self.known) + len(part) > WORDS_KEPT:
-                self.known.clear()
-            for word in set(part) - self.known.keys():
-                self.table[len(self.known)] = self.model.word_scores(word)
-                self.known[word] = len(self.known)
-            out[at : at + len(part)] = self.table[np.fromiter(map(self.known.__getitem__, part), dtype=np.int64, count=len(part))]
-        return out
-
-    def label(self, texts: list[str]) -> list[tuple[list[str], np.ndarray]]:
-        """Words and labels of each text."""
-        words = [words_of(t) for t in texts]
-        lengths = np.array([len(w) for w in words], dtype=np.int64)
-        labels = viterbi(self.rows_of([w for ws in words for w in ws]), lengths, self.model.penalty)
-        ends = np.cumsum(lengths)
-        return [(w, labels[e - n : e]) for w, n, e in zip(words, lengths, ends, strict=True)]
+        self.rows: dict[str, int] = {}
+        self.fresh: list[str] = []
+        self.table = np.zeros((0, len(model.languages)), dtype=np.float32)
+        self.letters = np.zeros(0, dtype=np.int64)
+        self.bucket_of, self.script_of = Buckets(), ScriptNumbers()
+
+    def __missing__(self, piece: str) -> tuple[int, ...]:
+        out = []
+        for word in words_of(piece):
+            row = self.rows.get(word)
+            if row is None:
+                row = self.rows[word] = len(self.rows)
+                self.fresh.append(word)
+            out.append(row)
+        self[piece] = found = tuple(out)
+        return found
+
+    def settle(self) -> None:
+        """Score the words that came up since the last time."""
+        if self.fresh:
+            scores = self.model.word_scores([runs(w, self.bucket_of) for w in self.fresh], [self.script_of[w[0]] for w in self.fresh])
+            self.table = np.concatenate([self.table, scores.astype(np.float32)])
+            self.letters = np.concatenate([self.letters, np.array(list(map(len, self.fresh)), dtype=np.int64)])
+            self.fresh = []
+
+    def label(self, texts: list[str]) -> list[tuple[np.ndarray, np.ndarray]]:
+        """Letters of each word and its label, for each text.
+
+        If no stretch of words gains as much as one change costs over the language that
+        is best for the whole text, that language is the best sequence; the others go
+        through Viterbi.
+        """
+        if len(self) > WORDS_KEPT:
+            self.clear()
+            self.rows.clear()
+            self.table, self.letters = self.table[:0], self.letters[:0]
+        rows = [np.fromiter(chain.from_iterable(map(self.__getitem__, t.split())), dtype=np.int64) for t in texts]
+        self.settle()
+        penalty = self.model.penalty
+        labels: list[np.ndarray | None] = []
+        for found in rows:
+            scores = self.table[found]
+            if not len(found):
+                labels.append(found)
+                continue
+            best = int(scores.sum(axis=0, dtype=np.float64).argmax())
+            gain = scores - scores[:, best : best + 1]
+            gain[:, best] = -np.inf
+            total = np.cumsum(gain.max(axis=1), dtype=np.float64)
+            lowest = np.minimum.accumulate(np.concatenate([[0.0], total[:-1]]))
+            labels.append(np.full(len(found), best) if (total - lowest).max() <= penalty else None)
+        mixed = [i for i, x in enumerate(labels) if x is None]
+        if mixed:
+            lengths = np.array([len(rows[i]) for i in mixed], dtype=np.int64)
+            got = viterbi(self.table[np.concatenate([rows[i] for i in mixed])], lengths, penalty)
+            for i, part in zip(mixed, np.split(got, np.cumsum(lengths)[:-1]), strict=True):
+                labels[i] = part
+        return [(self.letters[r], x) for r, x in zip(rows, labels, strict=True)]
 
 
 def _lots(texts: list[str]) -> Iterator[list[int]]:
@@ -249,9 +313,9 @@ def identify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: st
             texts = [t or "" for t in part.column(1).to_pylist()]
             names, scores, found = [UNKNOWN] * len(texts), [0.0] * len(texts), [[] for _ in texts]
             for lot in _lots(texts) if langs else ():
-                for i, (words, labels) in zip(lot, labeller.label([texts[i] for i in lot]), strict=True):
-                    if words:
-                        letters = np.bincount(labels, weights=np.fromiter(map(len, words), dtype=np.int64, count=len(words)), minlength=len(langs))
+                for i, (sizes, labels) in zip(lot, labeller.label([texts[i] for i in lot]), strict=True):
+                    if len(sizes):
+                        letters = np.bincount(labels, weights=sizes, minlength=len(langs))
                         names[i], scores[i] = langs[int(letters.argmax())], float(letters.max() / letters.sum())
                         if spans:
                             found[i] = [{"start": a, "end": b, "lang": c} for a, b, c in spans_of(texts[i], labels, langs)]
