@@ -170,7 +170,7 @@ class Tokenizer:
         self.shared = spark.sparkContext.broadcast(Tables(read_ranks(path)))
 
     def codec(self) -> Codec:
-        return once_per_worker(self.key, lambda: Codec(self.shared.value, self.key[1]))
+        return once_per_worker("bpe", self.key, lambda: Codec(self.shared.value, self.key[1]))
 
     def __getstate__(self):
         return {"key": self.key, "shared": self.shared}

@@ -57,18 +57,18 @@ def word_count(text: Column) -> Column:
     return F.when(trimmed == "", F.lit(0)).otherwise(F.size(F.split(trimmed, BLANKS))).cast("long")
 
 
-def once_per_worker(key: object, build: Callable[[], object]) -> object:
-    """Keep what `build` makes for as long as the Python worker lives.
+def once_per_worker(kind: str, key: object, build: Callable[[], object]) -> object:
+    """Keep what `build` makes, one thing of each kind, for as long as the Python worker lives.
 
-    Functions come to the workers by value, so their modules cannot hold it.
+    Functions come to the workers by value, so their modules cannot hold it. A new key
+    replaces what was kept under the old one.
     """
     home = sys.modules.setdefault("_binstrata_worker", types.ModuleType("_binstrata_worker"))
     store = home.__dict__.setdefault("store", {})
-    if key not in store:
-        if len(store) > 8:
-            store.clear()
-        store[key] = build()
-    return store[key]
+    if kind not in store or store[kind][0] != key:
+        store.pop(kind, None)
+        store[kind] = (key, build())
+    return store[kind][1]
 
 
 def slices(batches: Iterator[pa.RecordBatch], rows: int = SLICE_ROWS) -> Iterator[pa.RecordBatch]:

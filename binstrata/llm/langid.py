@@ -308,7 +308,7 @@ def identify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: st
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         langs = shared.value.languages
-        labeller = once_per_worker(("langid", float(shared.value.logs.sum())), lambda: Labeller(shared.value))
+        labeller = once_per_worker("langid", float(shared.value.logs.sum()), lambda: Labeller(shared.value))
         for part in slices(batches, 2048):
             texts = [t or "" for t in part.column(1).to_pylist()]
             names, scores, found = [UNKNOWN] * len(texts), [0.0] * len(texts), [[] for _ in texts]

@@ -121,7 +121,7 @@ def links(distinct: DataFrame) -> DataFrame:
     """Rows (u, v): each two of the distinct fingerprints in column fp that differ in up to three bits."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        patterns = once_per_worker("golay", error_patterns)
+        patterns = once_per_worker("golay", None, error_patterns)
         for part in slices(batches, 8192):
             fps = part.column(0).to_numpy()
             row, key, left = keys(fps.view(np.uint64), patterns)

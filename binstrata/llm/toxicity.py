@@ -78,10 +78,10 @@ class Machine:
         return float(1.0 / (1.0 + np.exp(-np.clip(z, -30.0, 30.0))))
 
 
-def fit(rows: list[list[int]], labels: np.ndarray, n: int, factors: int = 4, epochs: int = 30, rate: float = 0.05, decay: float = 1e-4, batch: int = 256, seed: int = 5) -> tuple[float, np.ndarray, np.ndarray]:
+def fit(rows: list, labels: np.ndarray, n: int, factors: int = 4, epochs: int = 30, rate: float = 0.05, decay: float = 1e-4, batch: int = 256, seed: int = 5) -> tuple[float, np.ndarray, np.ndarray]:
     """Logistic loss by mini-batches with Adam steps; the same input gives the same machine."""
     draw = np.random.default_rng(seed)
-    flat = np.concatenate([np.array(r, dtype=np.int64) for r in rows]) if rows else np.zeros(0, dtype=np.int64)
+    flat = np.concatenate([np.asarray(r, dtype=np.int64) for r in rows]) if rows else np.zeros(0, dtype=np.int64)
     ends = np.concatenate([[0], np.cumsum([len(r) for r in rows])]).astype(np.int64)
     theta = np.zeros((n + 1, 1 + factors))
     theta[:n, 1:] = draw.normal(0.0, 0.05, (n, factors))
@@ -149,11 +149,12 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         reader = Reader(slot_of)
         for part in slices(batches):
-            yield pa.record_batch([part.column(1), pa.array([reader.read(t) for t in part.column(0).to_pylist()], pa.list_(pa.int32()))], names=["label", "slots"])
+            yield pa.record_batch([part.column(1), pa.array([np.array(reader.read(t), dtype="<i4").tobytes() for t in part.column(0).to_pylist()], pa.binary())], names=["label", "slots"])
 
-    rows = sample.mapInArrow(read, "label int, slots array<int>").orderBy("label", "slots").collect()
-    y = np.array([r.label for r in rows], dtype=float)
-    return Machine(buckets, *fit([r.slots for r in rows], y, len(buckets)))
+    # at most max_rows rows, packed: a driver holds them as bytes and views, not as lists
+    rows = sorted((r.label, bytes(r.slots)) for r in sample.mapInArrow(read, "label int, slots binary").collect())
+    y = np.array([label for label, _ in rows], dtype=float)
+    return Machine(buckets, *fit([np.frombuffer(slots, dtype="<i4") for _, slots in rows], y, len(buckets)))
 
 
 def score(docs: DataFrame, machine: Machine, id_col: str = "doc_id", text_col: str = "text", key: str = "toxicity") -> DataFrame:
@@ -162,7 +163,7 @@ def score(docs: DataFrame, machine: Machine, id_col: str = "doc_id", text_col: s
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shared.value
-        reader = once_per_worker((key, model.bias, float(model.weights.sum())), lambda: Reader({b: i for i, b in enumerate(model.buckets.tolist())}))
+        reader = once_per_worker(key, (model.bias, float(model.weights.sum())), lambda: Reader({b: i for i, b in enumerate(model.buckets.tolist())}))
         for part in slices(batches):
             out = [model.score(reader.read(t)) for t in part.column(1).to_pylist()]
             yield pa.record_batch([part.column(0), pa.array(out, pa.float64())], names=["id", "score"])
@@ -178,7 +179,7 @@ def keep_below(docs: DataFrame, machine: Machine, limit: float, text_col: str =
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shared.value
-        reader = once_per_worker((key, model.bias, float(model.weights.sum())), lambda: Reader({b: i for i, b in enumerate(model.buckets.tolist())}))
+        reader = once_per_worker(key, (model.bias, float(model.weights.sum())), lambda: Reader({b: i for i, b in enumerate(model.buckets.tolist())}))
         for part in slices(batches):
             yield part.filter(pa.array([model.score(reader.read(t)) < limit for t in part.column(at).to_pylist()], pa.bool_()))
 
