@@ -39,7 +39,7 @@ def unit_hash(rid: Column, seed: int | str, buckets: int = 1 << 30) -> Column:
 def interval_bin(value: Column, lo: int, hi: int, bins: int) -> Column:
     """Equal-interval bin of a whole number in [lo, hi]; values outside go to the end bins."""
     inside = F.least(F.greatest(value, F.lit(lo)), F.lit(hi)) - lo
-    return F.coalesce(div(inside * bins, hi - lo + 1).cast("int"), F.lit(NULL_BIN))
+    return F.when(value.isNull(), NULL_BIN).otherwise(div(inside * bins, hi - lo + 1)).cast("int")
 
 
 def real_bin(value: Column, lo: float, hi: float, bins: int) -> Column:

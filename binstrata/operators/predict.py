@@ -80,15 +80,17 @@ def predicted_errors(predicted: DataFrame, profile: DataFrame) -> DataFrame:
 def standard_error(quotas: DataFrame) -> DataFrame:
     """One row: standard error of the stratified mean, from ones, quota, total and squares of cells.
 
-    Cells with a quota of 0 are not covered; their share of the rows is `uncovered`.
-    Variances within cells are of the sample form; cells of one row have none.
+    A cell with a quota of 0 counts with the rows it would get on average at the overall
+    rate, so that a low rate does not look exact; the share of rows in such cells is
+    `uncovered`. Variances within cells are of the sample form; cells of one row have none.
     """
-    n, k = F.col("ones"), F.col("quota")
+    n = F.col("ones")
     within = (F.col("squares").cast("double") - F.pow(F.col("total").cast("double"), 2) / n) / F.greatest(n - 1, F.lit(1))
-    every = quotas.agg(F.sum("ones").alias("_all"))
-    rows = quotas.crossJoin(F.broadcast(every))
-    term = F.when(k > 0, F.pow(n / F.col("_all"), 2) * (1 - k / n) * within / k).otherwise(0.0)
-    return rows.agg(F.sqrt(F.greatest(F.sum(term), F.lit(0.0))).alias("standard_error"), (F.sum(F.when(k == 0, n).otherwise(0)) / F.sum(n)).alias("uncovered"))
+    every = quotas.agg(F.sum("ones").alias("_all"), (F.sum("quota") / F.sum("ones")).alias("_rate"))
+    rows = quotas.crossJoin(F.broadcast(every))  # one row
+    k = F.when(F.col("quota") > 0, F.col("quota").cast("double")).otherwise(n * F.col("_rate"))
+    term = F.when(k > 0, F.pow(n / F.col("_all"), 2) * (1 - k / n) * within / k)
+    return rows.agg(F.sqrt(F.greatest(F.sum(term), F.lit(0.0))).alias("standard_error"), (F.sum(F.when(F.col("quota") == 0, n).otherwise(0)) / F.sum(n)).alias("uncovered"))
 
 
 def choose_rate(matrix: DataFrame, rates: list[tuple[int, int]], target: float, seed: int | str = 0) -> DataFrame:

@@ -103,7 +103,7 @@ query(_error_sql(1), "predicted_error_small")(_predicted_error(1))
 query(_error_sql(10), "predicted_error_big")(_predicted_error(10))
 
 RATES = [(1, 100), (1, 32), (1, 16), (1, 8), (1, 4)]
-SE_SQL = "SELECT round(sqrt(sum(CASE WHEN quota > 0 THEN (ones::DOUBLE / al) * (ones::DOUBLE / al) * (1 - quota::DOUBLE / ones) * ((squares - total * total / ones) / greatest(ones - 1, 1)) / quota ELSE 0 END)), 4) AS standard_error, round(sum(CASE WHEN quota = 0 THEN ones ELSE 0 END) / max(al)::DOUBLE, 6) AS uncovered FROM (SELECT q.*, m2.total, m2.squares, sum(q.ones) OVER () AS al FROM {q} q JOIN (SELECT bin, sector, CAST(sum(v) AS DOUBLE) AS total, CAST(sum(CAST(v AS HUGEINT) * v) AS DOUBLE) AS squares FROM rows_ GROUP BY bin, sector) m2 USING (bin, sector))"
+SE_SQL = "SELECT round(sqrt(sum((ones::DOUBLE / al) * (ones::DOUBLE / al) * (1 - k / ones) * ((squares - total * total / ones) / greatest(ones - 1, 1)) / k)), 4) AS standard_error, round(sum(CASE WHEN quota = 0 THEN ones ELSE 0 END) / max(al)::DOUBLE, 6) AS uncovered FROM (SELECT *, CASE WHEN quota > 0 THEN CAST(quota AS DOUBLE) ELSE ones * (ql / al::DOUBLE) END AS k FROM (SELECT q.*, m2.total, m2.squares, sum(q.ones) OVER () AS al, sum(q.quota) OVER () AS ql FROM {q} q JOIN (SELECT bin, sector, CAST(sum(v) AS DOUBLE) AS total, CAST(sum(CAST(v AS HUGEINT) * v) AS DOUBLE) AS squares FROM rows_ GROUP BY bin, sector) m2 USING (bin, sector)))"
 
 
 @query(finish(variable_sql("val", 40, 4) + f"quotas AS ({carried_sql(1, 8)}),", SE_SQL.format(q="quotas")))
