@@ -56,7 +56,8 @@ def exact_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     whole = df.select(df[id_col].alias("id"), text.alias("text")).withColumn("key", hashed)
     rows = cut(whole.select("id", "key", F.unhex(F.sha2(F.col("text").cast("binary"), 256)).alias("digest")))
     pick = F.min if keep == "min" else F.max
-    groups = rows.groupBy("key").agg(F.count(F.lit(1)).alias("group_size"), pick("id").alias("keep_id"))
+    # written, so that the join below shuffles both sides anew and a hot group's rows can be split
+    groups = cut(rows.groupBy("key").agg(F.count(F.lit(1)).alias("group_size"), pick("id").alias("keep_id")))
     bitmap = _marked(groups.where("group_size > 1").select("key"))
     texts = _let_through(whole, bitmap).groupBy("key", "text").agg(F.count(F.lit(1)).alias("group_size"), pick("id").alias("keep_id"))
     collided = cut(texts.groupBy("key").agg(F.count(F.lit(1)).alias("texts")).where("texts > 1").select("key"))
