@@ -35,21 +35,24 @@ def value_counts(df: DataFrame, col: str) -> DataFrame:
     return df.where(F.col(col).isNotNull()).groupBy(F.col(col).alias("v")).agg(F.count(F.lit(1)).alias("n"))
 
 
-def cumulative(counts: DataFrame, value: str = "v", n: str = "n", blocks: int = 1024) -> DataFrame:
-    """Add `upto`: counts up to and with each value, summed over value blocks first.
+def cumulative(counts: DataFrame, value: str = "v", columns: dict[str, str] | None = None, ranges: int = 64) -> DataFrame:
+    """Add running sums up to and with each value; `columns` names them by the counts they add up.
 
-    Values are cut into `blocks` ranges at approximate quantiles of the distinct values;
-    windows run within a range, and over one row for each range.
+    Values are cut into ranges at approximate quantiles of the distinct values, found in
+    the same job; windows run within a range, and over one row for each range.
     """
-    rows = counts.withColumn("_one", F.lit(1))
-    cuts = counts.approxQuantile(value, [i / 16 for i in range(1, 16)], 0.01) if blocks > 1 else []
-    part = sum((F.when(F.col(value) > c, 1).otherwise(0) for c in sorted(set(cuts))), F.lit(0))
-    rows = rows.withColumn("_part", part.cast("int"))
-    sums = rows.groupBy("_part").agg(F.sum(n).alias("_sum"))
-    ahead = sums.select(F.col("_part").alias("_p"), (F.sum("_sum").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, 0)) - F.col("_sum")).alias("_ahead"))
+    columns = columns or {"n": "upto"}
+    # one row
+    cuts = counts.agg(F.array_sort(F.array_distinct(F.percentile_approx(value, [i / ranges for i in range(1, ranges)], 1000))).alias("_cuts"))
+    rows = counts.crossJoin(F.broadcast(cuts)).withColumn("_part", F.size(F.filter("_cuts", lambda c: c < F.col(value)))).drop("_cuts")
+    sums = rows.groupBy("_part").agg(*(F.sum(c).alias(f"_sum_{c}") for c in columns))
+    before = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, 0)
+    ahead = sums.select(F.col("_part").alias("_p"), *((F.sum(f"_sum_{c}").over(before) - F.col(f"_sum_{c}")).alias(f"_ahead_{c}") for c in columns))
     inside = Window.partitionBy("_part").orderBy(value).rowsBetween(Window.unboundedPreceding, 0)
     # one row for each range
-    return rows.withColumn("_in", F.sum(n).over(inside)).join(F.broadcast(ahead), F.col("_part") == F.col("_p")).withColumn("upto", F.col("_ahead") + F.col("_in")).drop("_one", "_part", "_p", "_in", "_ahead")
+    joined = rows.join(F.broadcast(ahead), F.col("_part") == F.col("_p"))
+    added = joined.select(*counts.columns, *((F.col(f"_ahead_{c}") + F.sum(c).over(inside)).alias(name) for c, name in columns.items()))
+    return added
 
 
 def quantiles(df: DataFrame, col: str, q: int = 200) -> DataFrame:
@@ -109,8 +112,7 @@ def snr(comparison: DataFrame, unit: str = "db") -> DataFrame:
 def ks(a: DataFrame, b: DataFrame, col: str) -> DataFrame:
     """One row: the largest gap of the two cumulative distributions, after counting values."""
     counts = value_counts(a, col).withColumn("m", F.lit(0).cast("long")).unionByName(value_counts(b, col).select("v", F.lit(0).cast("long").alias("n"), F.col("n").alias("m"))).groupBy("v").agg(F.sum("n").alias("n"), F.sum("m").alias("m"))
-    both = cumulative(counts).withColumnRenamed("upto", "_a")
-    both = cumulative(both, n="m").withColumnRenamed("upto", "_b")
+    both = cumulative(counts, columns={"n": "_a", "m": "_b"})
     ends = both.agg(F.max("_a").alias("_na"), F.max("_b").alias("_nb"))
     return both.crossJoin(F.broadcast(ends)).agg(F.max(F.abs(F.col("_a") / F.col("_na") - F.col("_b") / F.col("_nb"))).alias("ks"))
 

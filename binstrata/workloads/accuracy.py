@@ -187,14 +187,16 @@ KD = {"val": ("x", "y", "v"), "drift": ("x", "y", "v"), "price": ("X", "Y", "v")
 def five(spark: SparkSession, sf_dir: str, name: str, bins: int, num: int, den: int, depth: int = 8, sectors: int = 200) -> tuple[Variable, dict[str, DataFrame]]:
     """The same rate by the three baselines and both index levels."""
     v = variable(spark, sf_dir, name, bins, sectors)
-    high = variable(spark, sf_dir, name, bins, sectors, 10)
-    return v, {
+    v.rows = v.rows.persist()  # read by every method and measure
+    high = v.rows.withColumn("bin", F.expr("cast(bin div 10 as int)"))
+    samples = {
         "simple": baselines.simple_random(v.rows, num, den, SEED, v.n),
         "stratified": baselines.stratified(v.rows, "sector", num, den, SEED),
         "kdtree": baselines.kdtree_sample(v.rows, list(KD[name]), depth, num, den, SEED),
-        "big": sampler.sample(high.rows, high.matrix, num, den, SEED),
+        "big": sampler.sample(high, count_matrix(high), num, den, SEED),
         "small": sampler.sample(v.rows, v.matrix, num, den, SEED),
     }
+    return v, {m: s.select("rid", "v").persist() for m, s in samples.items()}
 
 
 def five_sql(name: str, bins: int, num: int, den: int, depth: int = 8, sectors: int = 200) -> str:
