@@ -138,3 +138,12 @@ def center_distance(a: DataFrame, b: DataFrame, dims: list[str], pairing: str =
             right.add(j)
             taken.append(g)
     return a.sparkSession.createDataFrame([(sum(taken) / len(taken) if taken else None,)], "distance double")
+
+
+def joint_error(original: DataFrame, sample: DataFrame, pairs: list[tuple[str, str]]) -> DataFrame:
+    """Rows (a, b, original, sample): correlation of attributes before and after, for each pair."""
+    out = None
+    for a, b in pairs:
+        row = original.agg(F.corr(a, b).alias("original")).crossJoin(sample.agg(F.corr(a, b).alias("sample"))).select(F.lit(a).alias("a"), F.lit(b).alias("b"), "original", "sample")
+        out = row if out is None else out.unionByName(row)
+    return out

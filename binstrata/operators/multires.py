@@ -53,6 +53,20 @@ def level_storage(levels: DataFrame, depth: int, row_bytes: int) -> DataFrame:
     return out.withColumn("copy_bytes", F.col("rows") * row_bytes)
 
 
+def store_level_copies(levels: DataFrame, depth: int, path: str) -> None:
+    """What bitsets save: every level's rows written out, in one pass, as copies by level."""
+    copies = levels.withColumn("level", F.explode(F.sequence(F.lit(1), F.greatest(F.lit(1), F.col("deepest_level").cast("int"))))).where("deepest_level > 0")
+    copies.where(F.col("level") <= depth).write.mode("overwrite").partitionBy("level").parquet(path)
+
+
+def predict_level(matrix: DataFrame, ratios: list[tuple[int, int]], level: int, reps: DataFrame, seed: int | str = 0) -> DataFrame:
+    """One row: size, mean and variance of a level before any of it is fetched. `reps`: rows (bin, rep)."""
+    from binstrata.operators.predict import predict_moments, with_rep
+
+    cells = level_quotas(matrix, ratios[:level], seed).select("bin", "sector", F.col(f"q{level}").cast("double").alias("sc"))
+    return predict_moments(with_rep(cells, reps))
+
+
 class Explorer:
     """An interactive walk over levels; moving fetches only what changes."""
 

@@ -2,12 +2,25 @@
 
 from __future__ import annotations
 
+import tempfile
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 GROUP = 64
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """A folder that driver and executors share: the session's `spark.checkpoint.dir`.
+
+    A session without one, as in tests, gets a temporary folder of its own.
+    """
+    context = spark.sparkContext
+    if context.getCheckpointDir() is None:
+        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="binstrata-"))
+    return context.getCheckpointDir()
+
+
 def save_index(index: DataFrame, path: str, variable: str, level: str = "low", group: int = GROUP, mode: str = "overwrite") -> None:
     """Parquet by variable, level and group of bins, sorted by bin and chunk within files."""
     rows = index.withColumns({"variable": F.lit(variable), "level": F.lit(level), "bin_group": F.expr(f"cast(floor(bin / {group}) as int)")})

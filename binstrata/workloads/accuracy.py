@@ -447,3 +447,17 @@ def value_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
 def index_bitmap_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = build_index(variable(spark, sf_dir, "val", 442, 1).rows)
     return rows.agg(F.sum(F.length("bits")).alias("bytes"), F.sum("ones").alias("ones"))
+
+
+@query(finish(variable_sql("val", 442, 200) + REPS_SQL, "SELECT round(sum(ones * rep) / sum(ones), 6) AS mean, round(sum(ones) / 8.0::DOUBLE, 3) AS sc FROM matrix JOIN reps USING (bin)"))
+def predict_fractional(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The plain form: shares are not rounded, so the mean does not depend on the rate."""
+    v = variable(spark, sf_dir, "val", 442, 200)
+    got = predict.predict_moments(predict.with_rep(predict.predicted_counts(v.matrix, 1, 8), whole_reps(v.rows)))
+    return got.select(F.round("mean", 6).alias("mean"), F.round("sc", 3).alias("sc"))
+
+
+@query(finish(cells_sql("val", 442, 20, 1, 8), "SELECT q.bin, q.sector, q.quota FROM quotas q"))
+def predicted_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    v = variable(spark, sf_dir, "val", 442, 20)
+    return predict.predicted_counts(v.matrix, 1, 8, "integer", seed=SEED).select("bin", "sector", F.col("sc").cast("long").alias("quota"))

@@ -8,8 +8,8 @@ experiment asks.
 from __future__ import annotations
 
 import statistics
-import tempfile
 import time
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -21,7 +21,7 @@ from binstrata.operators.subset import touched
 from binstrata.sources import store
 from binstrata.workloads.accuracy import whole_reps
 from binstrata.workloads.indexing import triples
-from binstrata.workloads.registry import SEED, Variable, variable
+from binstrata.workloads.registry import SEED, Variable, query, variable
 
 RATES = [(1, 32), (1, 16), (1, 8), (1, 4)]
 
@@ -78,16 +78,18 @@ def remote_analysis(spark: SparkSession, sf_dir: str, k: int = 10, iterations: i
     return out
 
 
-def efficiency(spark: SparkSession, sf_dir: str) -> list[dict]:
+def efficiency(spark: SparkSession, sf_dir: str, rates: list[tuple[int, int]] = RATES, times: int = 3) -> list[dict]:
     """Generation time of five methods, error time by measuring and by prediction, totals over rounds."""
     low, high = prepared(spark, sf_dir), prepared(spark, sf_dir, group=10)
     strata = baselines.kdtree_strata(low.rows, ["X", "Y", "v"], 7).persist()
     strata.count()  # preprocessing is not part of the generation time
     matrices = {"small": low.matrix.persist(), "big": high.matrix.persist()}
-    reps = whole_reps(low.rows).persist()
-    reps.count()
+    # measures of the whole variable need totals of bins alone: the first column of the matrix
+    known = {m: predict.with_rep(x.groupBy("bin").agg(F.sum("ones").alias("ones")), whole_reps(v.rows)).coalesce(1).persist() for (m, x), v in zip(matrices.items(), (low, high), strict=True)}
+    for df in known.values():
+        df.count()
     out = []
-    for num, den in RATES:
+    for num, den in rates:
         make = {
             "simple": lambda: baselines.simple_random(low.rows, num, den, SEED, low.n),  # noqa: B023
             "stratified": lambda: baselines.stratified(low.rows, "sector", num, den, SEED),  # noqa: B023
@@ -96,14 +98,14 @@ def efficiency(spark: SparkSession, sf_dir: str) -> list[dict]:
             "small": lambda: sampler.sample(low.rows, matrices["small"], num, den, SEED, cells=670 * 200),  # noqa: B023
         }
         for method, f in make.items():
-            generate = seconds(lambda f=f: drain(f()))
+            generate = seconds(lambda f=f: drain(f()), times)
             if method in matrices:
-                cells = predict.with_rep(predict.predicted_counts(matrices[method], num, den, "fractional"), reps)
-                error = seconds(lambda c=cells: (predict.predict_moments(c).collect(), predict.predict_histogram(c, low.bins.lo, low.bins.hi).collect()))
+                cells = predict.predicted_counts(known[method], num, den, "fractional")
+                error = seconds(lambda c=cells: (predict.predict_moments(c).collect(), predict.predict_histogram(c, low.bins.lo, low.bins.hi).collect()), times)
             else:
                 part = f().persist()
                 part.count()
-                error = seconds(lambda p=part: (metrics.moments(p, "v").collect(), metrics.histogram(p, "v", low.bins.lo, low.bins.hi).collect(), metrics.quantiles(p, "v").collect()))
+                error = seconds(lambda p=part: (metrics.moments(p, "v").collect(), metrics.histogram(p, "v", low.bins.lo, low.bins.hi).collect(), metrics.quantiles(p, "v").collect()), times)
                 part.unpersist()
             out.append({"rate": f"{num}/{den}", "method": method, "generate_s": round(generate, 3), "error_s": round(error, 3), **{f"total_{r}": round(remote.total_time(generate, error, r, method in matrices), 2) for r in (1, 2, 4)}})
     return out
@@ -112,7 +114,7 @@ def efficiency(spark: SparkSession, sf_dir: str) -> list[dict]:
 def subsets(spark: SparkSession, sf_dir: str) -> list[dict]:
     """Value and position subsets at a rate of 1/4, from an index on disk: bitmaps and bytes read, seconds."""
     v = prepared(spark, sf_dir, bins=670, sectors=1)
-    path = tempfile.mkdtemp(prefix="binstrata-index-")  # an experiment on one machine
+    path = f"{store.shared_folder(spark)}/index-{uuid.uuid4().hex}"
     store.save_index(build_index(v.rows), path, "v")
     lo, hi = v.bins.lo, v.bins.hi
     out = []
@@ -182,6 +184,31 @@ def quota_rules(spark: SparkSession, sf_dir: str, num: int = 1, den: int = 100)
     return out
 
 
+def _as_frame(spark: SparkSession, rows: list[dict]) -> DataFrame:
+    return spark.createDataFrame([{k: float(v) if isinstance(v, float) else v for k, v in r.items()} for r in rows])
+
+
+@query()
+def w10_w12_times(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Generation, error and total times of five methods at one rate, one run each."""
+    return _as_frame(spark, efficiency(spark, sf_dir, [(1, 16)], 1))
+
+
+@query()
+def w13_w14_times(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _as_frame(spark, subsets(spark, sf_dir))
+
+
+@query()
+def w17_preprocessing_times(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _as_frame(spark, preprocessing(spark, sf_dir))
+
+
+@query()
+def quota_rule_gaps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _as_frame(spark, [{**r, "bin_gap": float(r["bin_gap"]), "sector_gap": float(r["sector_gap"])} for r in quota_rules(spark, sf_dir)])
+
+
 def table(rows: list[dict]) -> str:
     names = list(rows[0])
     return "\n".join(["| " + " | ".join(names) + " |", "|" + "---|" * len(names), *("| " + " | ".join(str(r[n]) for n in names) + " |" for r in rows)])

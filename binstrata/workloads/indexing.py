@@ -191,3 +191,25 @@ def bitops_and_or_xor(spark: SparkSession, sf_dir: str) -> DataFrame:
     ops = {"both": "and", "either": "or", "one": "xor", "first_only": "andnot"}
     counts = both.select(*(F.bitmap_count(codecs.pair_function(op)("a", "b")).alias(name) for name, op in ops.items()))
     return counts.agg(*(F.sum(name).alias(name) for name in ops))
+
+
+@query(finish(variable_sql("val", 40, 1), "SELECT bin, CAST(min(v) AS DOUBLE) AS rep FROM (SELECT *, row_number() OVER (PARTITION BY bin ORDER BY v) AS k, count(*) OVER (PARTITION BY bin) AS c FROM rows_) WHERE k * 2 >= c GROUP BY bin"))
+def bin_medians(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return binning.medians(variable(spark, sf_dir, "val", 40, 1).rows, "v")
+
+
+@query(finish(variable_sql("val", 442, 1), "SELECT bin, CAST(bin // 10 AS INTEGER) AS parent1, CAST(bin // 100 AS INTEGER) AS parent2 FROM (SELECT DISTINCT bin FROM rows_)"))
+def bins_hierarchy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return binning.hierarchy(binning.catalog(variable(spark, sf_dir, "val", 442, 1).rows, "v"), [10, 10]).select("bin", "parent1", "parent2")
+
+
+@query(finish(variable_sql("val", 442, 1) + "c AS (SELECT bin, count(*) AS c FROM rows_ GROUP BY bin),\nr AS (SELECT bin, c, sum(c) OVER (ORDER BY bin ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - c AS before, sum(c) OVER () AS total FROM c),", "SELECT CAST(least(9, before * 10 // total) AS INTEGER) AS bin, CAST(sum(c) AS BIGINT) AS count, CAST(count(*) AS BIGINT) AS children FROM r GROUP BY 1"))
+def bins_coarsened_by_density(spark: SparkSession, sf_dir: str) -> DataFrame:
+    cat = binning.coarsen(binning.catalog(variable(spark, sf_dir, "val", 442, 1).rows, "v"), by="density", groups=10)
+    return binning.parents(cat).select("bin", "count", "children")
+
+
+@query(finish(base_sql("val"), "SELECT CASE WHEN v < 1000 THEN 0 WHEN v < 5000 THEN 1 WHEN v < 20000 THEN 2 ELSE 3 END AS bin, CAST(count(*) AS BIGINT) AS count FROM base GROUP BY 1"))
+def bins_explicit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows, _ = base(spark, sf_dir, "val")
+    return rows.groupBy(binning.explicit_bins([0, 1000, 5000, 20_000, 1_000_000]).column(F.col("v")).alias("bin")).agg(F.count(F.lit(1)).alias("count"))

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from binstrata.functions.expressions import sector_by_grid
 from binstrata.operators import baselines, multires, parallel, quota, sampler, subset
 from binstrata.operators.index import build_index, count_matrix, loaded_sizes
-from binstrata.operators.metrics import sector_means
+from binstrata.operators.metrics import joint_error, sector_means
 from binstrata.sources import tables
 from binstrata.workloads.indexing import TRIPLE_SQL, triples
 from binstrata.workloads.registry import SEED, base, base_sql, carried_sql, finish, picked_sql, query, sample_sql, variable, variable_sql
@@ -306,3 +306,23 @@ def sample_sector_means(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query()
 def index_storage(spark: SparkSession, sf_dir: str) -> DataFrame:
     return loaded_sizes(build_index(variable(spark, sf_dir, "price", 670, 1).rows))
+
+
+@query(finish(MULTI_SQL, " UNION ALL ".join(f"SELECT '{a}' AS a, '{b}' AS b, round((SELECT corr({a}, {b}) FROM triples), 4) AS original, round((SELECT corr({a}, {b}) FROM picked), 4) AS sample" for a, b in (("VX", "VY"), ("VX", "VZ"), ("VY", "VZ")))))
+def joint_correlations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows, _ = triples(spark, sf_dir)
+    got = joint_error(rows, sampler.sample(rows, count_matrix(rows), 1, 8, SEED), [("VX", "VY"), ("VX", "VZ"), ("VY", "VZ")])
+    return got.select("a", "b", F.round("original", 4).alias("original"), F.round("sample", 4).alias("sample"))
+
+
+@query(finish(_levels_sql() + "reps AS (SELECT bin, floor(CAST(sum(v) AS DOUBLE) / count(*)) AS rep FROM rows_ GROUP BY bin),", "SELECT CAST(sum(q3.quota) AS DOUBLE) AS sc, round(sum(q3.quota * rep) / sum(q3.quota), 6) AS mean FROM q3 JOIN reps USING (bin)"))
+def level_predicted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    v = variable(spark, sf_dir, "val", 40, 20)
+    reps = v.rows.groupBy("bin").agg(F.floor(F.sum("v").cast("double") / F.count(F.lit(1))).cast("double").alias("rep"))
+    return multires.predict_level(v.matrix, HALVES, 3, reps, SEED).select("sc", F.round("mean", 6).alias("mean"))
+
+
+@query(finish(variable_sql("val", 40, 20), "SELECT block, CAST(block % 3 AS INTEGER) AS worker FROM (SELECT DISTINCT CAST(rid * 8 // n AS INTEGER) AS block FROM rows_)"))
+def blocks_assigned(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows, n = base(spark, sf_dir, "val")
+    return parallel.assign(parallel.plan_blocks(rows, n, 8, align=False), 3)
