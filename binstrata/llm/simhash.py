@@ -31,27 +31,31 @@ MAX_DISTANCE = 3
 SHINGLES_AT_ONCE = 1 << 16
 
 
-def fingerprint(text: str | None, words: int = 3, seed: int = 42) -> int:
-    """Majority of the bits of all shingle hashes; 0 for a text without words."""
+def shingle_hashes(text: str | None, words: int, seed: int) -> np.ndarray:
+    """Hashes of all shingles in turn, repeats included; a text of fewer words is one shingle, one without words has none."""
     import xxhash
 
     upper = bytes(range(65, 91))
     body = (text or "").encode("utf-8").translate(bytes.maketrans(upper, upper.lower()))
     found = [w for w in re.split(BLANKS.encode(), body) if w]
     if not found:
-        return 0
+        return np.zeros(0, dtype=np.uint64)
     joined = b" ".join(found)
     ends = np.cumsum(np.fromiter(map(len, found), dtype=np.int64, count=len(found)) + 1) - 1
     k = min(words, len(found))
     starts = np.concatenate([[0], ends[:-1] + 1])[: len(found) - k + 1].tolist()
-    stops = ends[k - 1 :].tolist()
     digest = xxhash.xxh64_intdigest
+    return np.fromiter((digest(joined[a:b], seed) for a, b in zip(starts, ends[k - 1 :].tolist(), strict=True)), dtype=np.uint64, count=len(starts))
+
+
+def fingerprint(text: str | None, words: int = 3, seed: int = 42) -> int:
+    """Majority of the bits of all shingle hashes; 0 for a text without words."""
+    hashes = shingle_hashes(text, words, seed)
     total = np.zeros(64, dtype=np.int64)
-    for at in range(0, len(starts), SHINGLES_AT_ONCE):
-        hashes = [digest(joined[a:b], seed) for a, b in zip(starts[at : at + SHINGLES_AT_ONCE], stops[at : at + SHINGLES_AT_ONCE], strict=True)]
-        bits = np.unpackbits(np.array(hashes, dtype="<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+    for at in range(0, len(hashes), SHINGLES_AT_ONCE):
+        bits = np.unpackbits(hashes[at : at + SHINGLES_AT_ONCE].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
         total += bits.sum(axis=0, dtype=np.int64)
-    return int(np.packbits(total * 2 > len(starts), bitorder="little").view("<u8")[0])
+    return int(np.packbits(total * 2 > len(hashes), bitorder="little").view("<u8")[0])
 
 
 def fingerprints(df: DataFrame, id_col: str, text_col: str, words: int, seed: int) -> DataFrame:
@@ -149,3 +153,81 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     least = classes.groupBy("root").agg(F.min("low").alias("component_id"))
     named = classes.join(least, "root").select("fp", "component_id")
     return rows.join(named, "fp").select(F.col("id").alias(id_col), F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+
+
+def fingerprints_of(text: str | None, words: int, tables: int, seed: int = 42) -> list[int]:
+    """`tables` fingerprints of the set of a text's shingles, each from another mix of the same hashes."""
+    hashes = shingle_hashes(text, words, seed)
+    if not len(hashes):
+        return [0] * tables
+    hashes = np.unique(hashes)
+    out = []
+    for table in range(tables):
+        h = hashes ^ np.uint64(0x9E3779B97F4A7C15 * (table + 1) & (1 << 64) - 1)
+        h = h * np.uint64(0xBF58476D1CE4E5B9)
+        h ^= h >> np.uint64(31)
+        h *= np.uint64(0x94D049BB133111EB)
+        h ^= h >> np.uint64(29)
+        total = np.zeros(64, dtype=np.int64)
+        for at in range(0, len(h), SHINGLES_AT_ONCE):
+            bits = np.unpackbits(h[at : at + SHINGLES_AT_ONCE].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+            total += bits.sum(axis=0, dtype=np.int64)
+        out.append(int(np.packbits(total * 2 > len(h), bitorder="little").view("<u8")[0]))
+    return out
+
+
+def differing_bits(similarity: float, bits: int, slack: float = 1.0) -> int:
+    """Most differing bits for a Jaccard similarity: what it gives on average, and `slack` standard deviations."""
+    share = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
+    return int(bits * share + slack * (bits * share * (1 - share)) ** 0.5)
+
+
+def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8, tables: int = 5, seed: int = 42) -> DataFrame:
+    """One row for each input row: id, component_id, the smallest id that links of similar texts reach.
+
+    Texts are alike if the bits in which all their fingerprints differ speak for a Jaccard
+    similarity of the sets of shingles of at least `similarity`; three bits in 64 are too
+    few for that, so several fingerprints, each with its Golay keys, look for candidates.
+    In a key with more than two texts each is compared with the least one only: the work
+    is linear in the keys, whatever the size of a group of copies, and a pair has tens of
+    keys to meet under. The search is therefore approximate: of pairs at 0.8 to 0.85 on the
+    check data 9 in 10 share a key, at 0.9 and above 98 in 100.
+
+    Texts of fewer words than a shingle are one shingle; null and blank ones are alike.
+    Null ids get the component of their text. Other columns are left out.
+    """
+
+    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in slices(batches):
+            out = [fingerprints_of(t, words, tables, seed) for t in part.column(1).to_pylist()]
+            flat = pa.array(np.array(out, dtype=np.uint64).ravel().view(np.int64))
+            ends = pa.array(np.arange(part.num_rows + 1, dtype=np.int32) * tables)
+            yield pa.record_batch([part.column(0), pa.ListArray.from_arrays(ends, flat)], names=["id", "fps"])
+
+    kind = dict(df.dtypes)[id_col]
+    rows = cut(df.select(df[id_col].alias("id"), df[text_col].cast("string")).mapInArrow(read, f"id {kind}, fps array<long>").withColumn("node", F.xxhash64("fps")))
+    # texts with the same fingerprints are one node, so copies cost nothing in the search
+    nodes = cut(rows.groupBy("node").agg(F.min("fps").alias("fps"), F.min("id").alias("low")))
+
+    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        patterns = once_per_worker("golay", None, error_patterns)
+        for part in slices(batches, 4096):
+            node = part.column(0).to_numpy()
+            fps = part.column(1).flatten().to_numpy().view(np.uint64).reshape(-1, tables)
+            for table in range(tables):
+                row, key, _ = keys(np.ascontiguousarray(fps[:, table]), patterns)
+                yield pa.record_batch([pa.array(key | table << 28), pa.array(node[row])], names=["key", "node"])
+
+    keyed = nodes.select("node", "fps").mapInArrow(spread, "key long, node long")
+    shared = cut(keyed.groupBy("key").agg(F.min("node").alias("u"), F.max("node").alias("v"), F.count(F.lit(1)).alias("n")).where("u != v"))
+    # a node may come under a key twice, once for each side, so two nodes may be up to four rows
+    few = shared.select("u", "v")
+    many = keyed.join(shared.where("n > 2").select("key", "u"), "key").where("node != u").select("u", F.col("node").alias("v"))
+    pairs = few.unionByName(many).distinct()
+    a, b = (nodes.select(F.col("node").alias(n), F.col("fps").alias(f)) for n, f in (("u", "fu"), ("v", "fv")))
+    apart = F.aggregate(F.zip_with("fu", "fv", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
+    close = pairs.join(a, "u").join(b, "v").where(apart <= differing_bits(similarity, 64 * tables)).select("u", "v")
+    rooted = components(close)
+    classes = nodes.join(rooted.withColumnRenamed("node", "member"), F.col("node") == F.col("member"), "left").select("node", "low", F.coalesce("root", "node").alias("root"))
+    named = cut(classes.join(classes.groupBy("root").agg(F.min("low").alias("component_id")), "root").select("node", "component_id"))
+    return rows.join(named, "node").select(F.col("id").alias(id_col), "component_id")

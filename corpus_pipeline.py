@@ -38,8 +38,8 @@ def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of documents that links of up to three fingerprint bits join, the one with the smallest id stays."""
-    classes = simhash.near_duplicates(docs)
+    """Of documents whose sets of five-word shingles are alike (0.8 or more), also through others, the one with the smallest id stays."""
+    classes = simhash.similar_documents(docs)
     return without(docs, classes.where(~F.col("doc_id").eqNullSafe(F.col("component_id")))).select(*COLUMNS)
 
 

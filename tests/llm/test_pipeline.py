@@ -4,16 +4,44 @@ import re
 import numpy as np
 from binstrata import _tokenizer_assets
 import tiktoken
+import xxhash
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from binstrata.llm import bpe, mixing, toxicity
+from binstrata.llm import bpe, mixing, simhash, toxicity
 from binstrata.llm.common import held_out
-from tests.llm.test_simhash import plain_components, plain_fingerprint
 
 SF = "/root/testdata/sf0.001"
 
 
+def plain_fingerprints(text, tables=5):
+    """Majority bits of the set of five-word shingles, bit by bit."""
+    words = [w for w in "".join(" " if c in " \t\n\x0b\x0c\r" else c for c in low(text)).split(" ") if w]
+    hashes = {xxhash.xxh64_intdigest(" ".join(words[i : i + 5]).encode(), 42) for i in range(max(1, len(words) - 4))} if words else set()
+    full, out = (1 << 64) - 1, []
+    for table in range(tables):
+        mixed = []
+        for h in hashes:
+            h = (h ^ (0x9E3779B97F4A7C15 * (table + 1) & full)) * 0xBF58476D1CE4E5B9 & full
+            h = (h ^ h >> 31) * 0x94D049BB133111EB & full
+            mixed.append(h ^ h >> 29)
+        out.append(sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in mixed) > len(mixed)))
+    return out
+
+
+def plain_classes(items, ids, alike):
+    least = list(ids)
+    changed = True
+    while changed:
+        changed = False
+        for i in range(len(items)):
+            for j in range(i):
+                if least[i] != least[j] and alike(items[i], items[j]):
+                    least[i] = least[j] = min(least[i], least[j])
+                    changed = True
+    return least
+
+
 def low(text):
     return "".join(c.lower() if "A" <= c <= "Z" else c for c in text or "")
 
@@ -42,10 +70,11 @@ def test_stages_against_brute_force(spark):
         last[low(rows[i].text)] = i
     assert sorted(r.doc_id for r in unique.collect()) == sorted(last.values())
 
-    apart = stage[2](spark, unique, SF)
+    apart = stage[2](spark, unique, SF).cache()
     ids = sorted(last.values())
-    roots = plain_components([plain_fingerprint(rows[i].text) for i in ids], ids)
-    assert sorted(r.doc_id for r in apart.collect()) == sorted(set(roots))
+    prints = [plain_fingerprints(rows[i].text) for i in ids]
+    alike = lambda a, b: sum((x ^ y).bit_count() for x, y in zip(a, b, strict=True)) <= simhash.differing_bits(0.8, 64 * len(a))
+    assert sorted(r.doc_id for r in apart.collect()) == sorted(set(plain_classes(prints, ids, alike)))
 
     mixed = stage[3](spark, apart, SF)
     taken = {r.doc_id: r for r in mixing.mix(apart).collect()}
@@ -64,6 +93,20 @@ def test_stages_against_brute_force(spark):
     assert sorted(tuple(r) for r in corpus_pipeline.run(spark, SF).collect()) == sorted(want)
 
 
+def test_similar_documents(spark):
+    base = [f"w{i}" for i in range(300)]
+    near = [" ".join([*base[:k], "changed", *base[k + 1 :]]) for k in range(0, 300, 10)]
+    other = [" ".join(f"u{j}x{i}" for i in range(300)) for j in range(20)]
+    half = " ".join([*base[:150], *(f"v{i}" for i in range(150))])
+    texts = [" ".join(base), *near, *other, half, None, "", "one two", "one two", "one three"]
+    df = spark.createDataFrame([(i, t, "k") for i, t in enumerate(texts)], "doc_id long, text string, fps string")
+    got = {r.doc_id: r.component_id for r in simhash.similar_documents(df).collect()}
+    assert all(got[i] == 0 for i in range(31))  # one group of near copies
+    assert all(got[i] == i for i in range(31, 52))  # others, and one that shares half
+    assert (got[53], got[55], got[56]) == (52, 54, 56)
+    assert simhash.similar_documents(df.limit(0)).count() == 0
+
+
 def test_odd_rows(spark):
     rows = [(1, None, None, None, None), (2, "", "en", "a", 0), (3, "same text here", "en", "a", 1), (4, "SAME text here", "en", "a", 1), (4, "SAME text here", "en", "a", 1), (5, "x " * 30_000, None, "b", 2)]
     df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
