@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from binstrata.functions.expressions import order_key, unit_hash
 from binstrata.operators.quota import cell_quotas
+from binstrata.sources.store import pin
 
 SMALL = 50_000
 
@@ -72,6 +73,32 @@ def kdtree_strata(df: DataFrame, dims: list[str], depth: int, exact: bool = True
     return rows
 
 
+def kdtree_strata_ranged(df: DataFrame, dims: list[str], depth: int, ranges: int = 64) -> DataFrame:
+    """The exact leaves of `kdtree_strata` without a window over a whole node, for large tables.
+
+    A node's values are cut into ranges at approximate quantiles. Ranges on one side of
+    the median go there whole, and only rows of the range that holds it are ranked. Each
+    level is written to the shared folder, since it is read three times.
+    """
+    rows = df.withColumn("leaf", F.lit(0).cast("long"))
+    for level in range(depth):
+        rows = pin(rows)
+        dim = dims[level % len(dims)]
+        # at most 2^depth rows of `ranges` values
+        cuts = rows.groupBy("leaf").agg(F.array_distinct(F.percentile_approx(dim, [i / ranges for i in range(1, ranges)], 10_000)).alias("_cuts"))
+        placed = rows.join(F.broadcast(cuts), "leaf").withColumn("_range", F.size(F.filter("_cuts", lambda c: c < F.col(dim)))).drop("_cuts")
+        inside = Window.partitionBy("leaf").orderBy("_range").rowsBetween(Window.unboundedPreceding, 0)
+        sizes = placed.groupBy("leaf", "_range").agg(F.count(F.lit(1)).alias("_n"))
+        sizes = sizes.select("leaf", "_range", "_n", (F.sum("_n").over(inside) - F.col("_n")).alias("_before"), F.expr("sum(_n) over (partition by leaf) div 2").alias("_left"))
+        placed = placed.join(F.broadcast(sizes), ["leaf", "_range"])
+        cut_through = (F.col("_before") < F.col("_left")) & (F.col("_before") + F.col("_n") > F.col("_left"))
+        ranked = placed.where(cut_through).withColumn("_r", F.row_number().over(Window.partitionBy("leaf").orderBy(dim, "rid")))
+        whole = placed.where(~cut_through).withColumn("_r", F.lit(1))
+        right = F.when(F.col("_before") + F.col("_r") > F.col("_left"), 1).otherwise(0)
+        rows = ranked.unionByName(whole).withColumn("leaf", F.col("leaf") * 2 + right).select(*df.columns, "leaf")
+    return rows
+
+
 def kdtree_sample(df: DataFrame, dims: list[str], depth: int, num: int, den: int, seed: int | str = 0, exact: bool = True) -> DataFrame:
     return stratified(kdtree_strata(df, dims, depth, exact), "leaf", num, den, seed)
 

@@ -21,6 +21,12 @@ def shared_folder(spark: SparkSession) -> str:
     return context.getCheckpointDir()
 
 
+def pin(df: DataFrame) -> DataFrame:
+    """A reliable checkpoint: cuts lineage, and a lost executor does not lose it."""
+    shared_folder(df.sparkSession)
+    return df.checkpoint()
+
+
 def save_index(index: DataFrame, path: str, variable: str, level: str = "low", group: int = GROUP, mode: str = "overwrite") -> None:
     """Parquet by variable, level and group of bins, sorted by bin and chunk within files."""
     rows = index.withColumns({"variable": F.lit(variable), "level": F.lit(level), "bin_group": F.expr(f"cast(floor(bin / {group}) as int)")})

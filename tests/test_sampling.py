@@ -136,6 +136,22 @@ def test_baselines(rows):
     assert baselines.resample_until(lambda a, b: b / 100, [(1, 64), (1, 32), (1, 4)], 0.4)[0] == (1, 32)
 
 
+def test_ranged_tree_has_the_same_leaves(spark, rows):
+    ties = rows.withColumn("v", F.col("v") % 7)
+    for df, dims in ((rows, ["v", "rid"]), (ties, ["v", "sector"])):
+        a = {(r.rid, r.leaf) for r in baselines.kdtree_strata(df, dims, 4).collect()}
+        assert {(r.rid, r.leaf) for r in baselines.kdtree_strata_ranged(df, dims, 4, ranges=8).collect()} == a
+
+
+def test_plan_of_a_sample(spark):
+    """Rows move once, by cell; quotas are broadcast; nothing runs in Python."""
+    rows = spark.range(1000).select(F.col("id").alias("rid"), (F.col("id") % 3).cast("int").alias("bin"), F.lit(0).alias("sector"))
+    quotas = spark.createDataFrame([(0, 0, 333, 5), (1, 0, 333, 5)], "bin int, sector int, ones long, quota long")
+    plan = sampler.index_sample(rows, quotas, cells=3)._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and "Python" not in plan
+    assert plan.count("hashpartitioning(bin") == 1 and "SinglePartition" not in plan
+
+
 def test_engine(spark, rows):
     plain = rows.select("rid", "v")
     engine = Engine(plain, "v", 4000, EngineConfig(bins=30, group=5, sectors=10, intervals=20, quantiles=20))
