@@ -9,6 +9,7 @@ from __future__ import annotations
 import numpy as np
 import pandas as pd
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: Payload bits of a word, flag of a fill word, flag of a fill of ones.
 PAYLOAD, FILL, ONES = 31, 1 << 31, 1 << 30
@@ -196,3 +197,13 @@ def pair_function(operation: str):
         return pd.Series([bits_operate(bytes(x) if x is not None else b"", bytes(y) if y is not None else b"", operation) for x, y in zip(a, b, strict=True)])
 
     return apply
+
+
+@F.pandas_udf(T.BinaryType())
+def bits_or(values: pd.Series) -> bytes:
+    """The union of a group's bitmaps as a grouped aggregate: a reference for `bitmap_or_agg`."""
+    out = b""
+    for v in values:
+        if v is not None:
+            out = bits_operate(out, bytes(v), "or")
+    return out

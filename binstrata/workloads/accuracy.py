@@ -461,3 +461,19 @@ def predict_fractional(spark: SparkSession, sf_dir: str) -> DataFrame:
 def predicted_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     v = variable(spark, sf_dir, "val", 442, 20)
     return predict.predicted_counts(v.matrix, 1, 8, "integer", seed=SEED).select("bin", "sector", F.col("sc").cast("long").alias("quota"))
+
+
+@query(
+    finish(
+        PICK + MEANS_SQL.format(p="picked") + "big AS (SELECT rows_.* REPLACE (CAST(bin // 10 AS INTEGER) AS bin) FROM rows_),\nmatrix_b AS (SELECT bin, sector, CAST(count(*) AS BIGINT) AS ones FROM big GROUP BY bin, sector),\n" + f"quotas_b AS ({carried_sql(1, 4, matrix='matrix_b')}),\npicked_b AS ({picked_sql('quotas_b', 'big')}),\n"
+        "mb AS (SELECT CAST(rid * 200 // n AS INTEGER) AS key, CAST(sum(v) AS DOUBLE) / count(*) AS s FROM picked_b GROUP BY 1),\na AS (SELECT avg(d) AS x FROM md),\nb AS (SELECT avg(abs(mo.o - mb.s)) AS x FROM mo JOIN mb USING (key)),",
+        "SELECT round(a.x, 3) AS area_a, round(b.x, 3) AS area_b, CASE WHEN a.x < b.x THEN 'a' WHEN b.x < a.x THEN 'b' ELSE 'tie' END AS better FROM a, b",
+    )
+)
+def cfp_small_against_big(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Which of the two index levels has the sector means nearer to the original's."""
+    v, small = picked(spark, sf_dir)
+    _, big = picked(spark, sf_dir, group=10)
+    whole = metrics.sector_means(v.rows, "v", v.n)
+    a, b = (metrics.compare(whole, metrics.sector_means(s, "v", v.n)) for s in (small, big))
+    return metrics.cfp_compare(a, b).select(F.round("area_a", 3).alias("area_a"), F.round("area_b", 3).alias("area_b"), "better")

@@ -2,7 +2,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from binstrata.functions import udtfs
+from binstrata.functions import codecs, udtfs
 from binstrata.functions.expressions import edge_bin, real_bin, sector_by_size
 from binstrata.operators import binning, index, parallel
 from binstrata.sources import datasource, records, store, tables
@@ -105,6 +105,14 @@ def test_matrix_from_bitmaps(spark):
     assert a == {tuple(r) for r in index.matrix_from_index(index.build_index(rows)).collect()}
 
 
+def test_union_aggregate_is_the_native_one(spark):
+    rows = spark.range(70_000).select(F.col("id").alias("rid"), (F.col("id") * 13 % 6).cast("int").alias("bin"))
+    built = index.build_index(rows).withColumn("g", F.col("bin") % 2)
+    got = built.groupBy("g", "chunk").agg(codecs.bits_or("bits").alias("mine"))
+    want = built.groupBy("g", "chunk").agg(F.bitmap_or_agg("bits").alias("native"))
+    assert got.join(want, ["g", "chunk"]).where("mine = native").count() == want.count() == 6
+
+
 def test_table_functions(spark):
     udtfs.register(spark)
     assert [r.rid for r in spark.sql("select * from bit_positions(X'0501', 2)").collect()] == [32_768, 32_770, 32_776]
