@@ -103,8 +103,12 @@ def codewords(words: np.ndarray, patterns: np.ndarray) -> np.ndarray:
     return (words[:, None] ^ patterns[syndromes(words)]) >> CHECK_BITS
 
 
-def keys(fps: np.ndarray, patterns: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Arrays (row, key, left) of all keys of 64-bit fingerprints."""
+def keys(fps: np.ndarray, patterns: np.ndarray, sides_apart: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Arrays (row, key, left) of all keys of 64-bit fingerprints.
+
+    The key of a fingerprint's own two codewords is on both sides; without `sides_apart`
+    it comes once.
+    """
     near = [codewords((fps >> np.uint64(at) & np.uint64((1 << n) - 1)).astype(np.int64), patterns) for at, n in SEGMENTS]
     several = [np.where(x[:, 1] != x[:, 0], 6, 1) for x in near]
     rows, out, sides = [], [], []
@@ -113,6 +117,7 @@ def keys(fps: np.ndarray, patterns: np.ndarray) -> tuple[np.ndarray, np.ndarray,
             first = near[a] if left else near[a][:, :1]
             second = near[b][:, :1] if left else near[b]
             used = np.arange(6) < several[a if left else b][:, None]
+            used[:, 0] &= left or sides_apart
             grid = pair << 24 | first << 12 | second
             row = np.broadcast_to(np.arange(len(fps))[:, None], grid.shape)[used]
             rows.append(row)
@@ -156,12 +161,11 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
 
 def fingerprints_of(text: str | None, words: int, tables: int, seed: int = 42) -> list[int]:
-    """`tables` fingerprints of the set of a text's shingles, each from another mix of the same hashes."""
-    hashes = shingle_hashes(text, words, seed)
+    """The size of the set of a text's shingles, and `tables` fingerprints of it, each from another mix of the hashes."""
+    hashes = np.unique(shingle_hashes(text, words, seed))
+    out = [len(hashes)]
     if not len(hashes):
-        return [0] * tables
-    hashes = np.unique(hashes)
-    out = []
+        return out + [0] * tables
     for table in range(tables):
         h = hashes ^ np.uint64(0x9E3779B97F4A7C15 * (table + 1) & (1 << 64) - 1)
         h = h * np.uint64(0xBF58476D1CE4E5B9)
@@ -182,16 +186,17 @@ def differing_bits(similarity: float, bits: int, slack: float = 1.0) -> int:
     return int(bits * share + slack * (bits * share * (1 - share)) ** 0.5)
 
 
-def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8, tables: int = 5, seed: int = 42) -> DataFrame:
+def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8, tables: int = 6, searched: int = 4, seed: int = 42) -> DataFrame:
     """One row for each input row: id, component_id, the smallest id that links of similar texts reach.
 
     Texts are alike if the bits in which all their fingerprints differ speak for a Jaccard
     similarity of the sets of shingles of at least `similarity`; three bits in 64 are too
-    few for that, so several fingerprints, each with its Golay keys, look for candidates.
+    few for that, so `searched` of them, each with its Golay keys, look for candidates.
+    Sets so alike are of like size, so keys also hold a class of size, 1/similarity^2 wide;
+    its bounds differ by fingerprint, so that no pair is kept apart under all of them.
     In a key with more than two texts each is compared with the least one only: the work
     is linear in the keys, whatever the size of a group of copies, and a pair has tens of
-    keys to meet under. The search is therefore approximate: of pairs at 0.8 to 0.85 on the
-    check data 9 in 10 share a key, at 0.9 and above 98 in 100.
+    keys to meet under. The search is therefore approximate; see the README for its recall.
 
     Texts of fewer words than a shingle are one shingle; null and blank ones are alike.
     Null ids get the component of their text. Other columns are left out.
@@ -200,27 +205,30 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches):
             out = [fingerprints_of(t, words, tables, seed) for t in part.column(1).to_pylist()]
-            flat = pa.array(np.array(out, dtype=np.uint64).ravel().view(np.int64))
+            grid = np.array(out, dtype=np.uint64).reshape(-1, tables + 1).view(np.int64)
             ends = pa.array(np.arange(part.num_rows + 1, dtype=np.int32) * tables)
-            yield pa.record_batch([part.column(0), pa.ListArray.from_arrays(ends, flat)], names=["id", "fps"])
+            fps = pa.ListArray.from_arrays(ends, pa.array(np.ascontiguousarray(grid[:, 1:]).ravel()))
+            yield pa.record_batch([part.column(0), pa.array(grid[:, 0]), fps], names=["id", "size", "fps"])
 
     kind = dict(df.dtypes)[id_col]
-    rows = cut(df.select(df[id_col].alias("id"), df[text_col].cast("string")).mapInArrow(read, f"id {kind}, fps array<long>").withColumn("node", F.xxhash64("fps")))
+    rows = cut(df.select(df[id_col].alias("id"), df[text_col].cast("string")).mapInArrow(read, f"id {kind}, size long, fps array<long>").withColumn("node", F.xxhash64("size", "fps")))
     # texts with the same fingerprints are one node, so copies cost nothing in the search
-    nodes = cut(rows.groupBy("node").agg(F.min("fps").alias("fps"), F.min("id").alias("low")))
+    nodes = cut(rows.groupBy("node").agg(F.min("fps").alias("fps"), F.min("size").alias("size"), F.min("id").alias("low")))
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         patterns = once_per_worker("golay", None, error_patterns)
         for part in slices(batches, 4096):
             node = part.column(0).to_numpy()
             fps = part.column(1).flatten().to_numpy().view(np.uint64).reshape(-1, tables)
-            for table in range(tables):
-                row, key, _ = keys(np.ascontiguousarray(fps[:, table]), patterns)
-                yield pa.record_batch([pa.array(key | table << 28), pa.array(node[row])], names=["key", "node"])
+            scale = np.log(np.maximum(part.column(2).to_numpy(), 1)) / (-2 * np.log(similarity))
+            for table in range(searched):
+                row, key, _ = keys(np.ascontiguousarray(fps[:, table]), patterns, sides_apart=False)
+                group = np.floor(scale + table / searched).astype(np.int64)
+                yield pa.record_batch([pa.array(key | table << 28 | group[row] << 36), pa.array(node[row])], names=["key", "node"])
 
-    keyed = nodes.select("node", "fps").mapInArrow(spread, "key long, node long")
+    keyed = nodes.select("node", "fps", "size").mapInArrow(spread, "key long, node long")
     shared = cut(keyed.groupBy("key").agg(F.min("node").alias("u"), F.max("node").alias("v"), F.count(F.lit(1)).alias("n")).where("u != v"))
-    # a node may come under a key twice, once for each side, so two nodes may be up to four rows
+    # a node comes under a key once, but for rare repeats among its near codewords
     few = shared.select("u", "v")
     many = keyed.join(shared.where("n > 2").select("key", "u"), "key").where("node != u").select("u", F.col("node").alias("v"))
     pairs = few.unionByName(many).distinct()

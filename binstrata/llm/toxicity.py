@@ -26,7 +26,7 @@ from binstrata.llm.common import once_per_worker, slices
 
 BUCKETS = 1 << 18
 WORD = re.compile(r"[^\W\d_]+")
-WORDS_KEPT = 300_000
+WORDS_KEPT = 150_000
 
 
 def terms(word: str) -> list[int]:

@@ -14,7 +14,7 @@ from binstrata.llm.common import held_out
 SF = "/root/testdata/sf0.001"
 
 
-def plain_fingerprints(text, tables=5):
+def plain_fingerprints(text, tables=6):
     """Majority bits of the set of five-word shingles, bit by bit."""
     words = [w for w in "".join(" " if c in " \t\n\x0b\x0c\r" else c for c in low(text)).split(" ") if w]
     hashes = {xxhash.xxh64_intdigest(" ".join(words[i : i + 5]).encode(), 42) for i in range(max(1, len(words) - 4))} if words else set()
