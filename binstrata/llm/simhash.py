@@ -18,7 +18,7 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from binstrata.llm.common import BLANKS, cut, once_per_worker, slices
@@ -186,6 +186,11 @@ def differing_bits(similarity: float, bits: int, slack: float = 1.0) -> int:
     return int(bits * share + slack * (bits * share * (1 - share)) ** 0.5)
 
 
+def apart(one: str, other: str) -> Column:
+    """Differing bits of two arrays of fingerprints."""
+    return F.aggregate(F.zip_with(one, other, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
+
+
 def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8, tables: int = 6, searched: int = 4, seed: int = 42) -> DataFrame:
     """One row for each input row: id, component_id, the smallest id that links of similar texts reach.
 
@@ -194,9 +199,9 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
     few for that, so `searched` of them, each with its Golay keys, look for candidates.
     Sets so alike are of like size, so keys also hold a class of size, 1/similarity^2 wide;
     its bounds differ by fingerprint, so that no pair is kept apart under all of them.
-    In a key with more than two texts each is compared with the least one only: the work
-    is linear in the keys, whatever the size of a group of copies, and a pair has tens of
-    keys to meet under. The search is therefore approximate; see the README for its recall.
+    In a key each text is first compared with the least one; then, where a key still holds
+    texts of several groups, all its pairs across groups are compared as well, so that a
+    group of copies costs little and no pair of a key that could join two groups is left out.
 
     Texts of fewer words than a shingle are one shingle; null and blank ones are alike.
     Null ids get the component of their text. Other columns are left out.
@@ -224,18 +229,32 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
             for table in range(searched):
                 row, key, _ = keys(np.ascontiguousarray(fps[:, table]), patterns, sides_apart=False)
                 group = np.floor(scale + table / searched).astype(np.int64)
-                yield pa.record_batch([pa.array(key | table << 28 | group[row] << 36), pa.array(node[row])], names=["key", "node"])
-
-    keyed = nodes.select("node", "fps", "size").mapInArrow(spread, "key long, node long")
-    shared = cut(keyed.groupBy("key").agg(F.min("node").alias("u"), F.max("node").alias("v"), F.count(F.lit(1)).alias("n")).where("u != v"))
-    # a node comes under a key once, but for rare repeats among its near codewords
-    few = shared.select("u", "v")
-    many = keyed.join(shared.where("n > 2").select("key", "u"), "key").where("node != u").select("u", F.col("node").alias("v"))
-    pairs = few.unionByName(many).distinct()
-    a, b = (nodes.select(F.col("node").alias(n), F.col("fps").alias(f)) for n, f in (("u", "fu"), ("v", "fv")))
-    apart = F.aggregate(F.zip_with("fu", "fv", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
-    close = pairs.join(a, "u").join(b, "v").where(apart <= differing_bits(similarity, 64 * tables)).select("u", "v")
-    rooted = components(close)
+                probe = fps[:, (table + 1) % tables].view(np.int64)
+                yield pa.record_batch([pa.array(key | table << 28 | group[row] << 36), pa.array(node[row]), pa.array(probe[row])], names=["key", "node", "probe"])
+
+    near = lambda x, y: F.bit_count(F.col(x).bitwiseXOR(F.col(y))) <= differing_bits(similarity, 64, 4.0)
+    keyed = nodes.select("node", "fps", "size").mapInArrow(spread, "key long, node long, probe long")
+    mates = Window.partitionBy("key")
+    met = keyed.withColumn("n", F.count(F.lit(1)).over(mates)).withColumn("least", F.min(F.struct("node", "probe")).over(mates)).select("key", "node", "probe", "n", F.col("least.node").alias("u"), F.col("least.probe").alias("other"))
+    # of two texts in a key the pair is all there is to know; keys of one text are done with
+    met = cut(met.where(F.when(F.col("n") > 2, True).otherwise((F.col("node") != F.col("u")) & near("probe", "other"))))
+
+    def linked(pairs: DataFrame) -> DataFrame:
+        """The pairs (u, v) that are alike."""
+        a, b = (nodes.select(F.col("node").alias(n), F.col("fps").alias(f)) for n, f in (("u", "fu"), ("v", "fv")))
+        return pairs.join(a, "u").join(b, "v").where(apart("fu", "fv") <= differing_bits(similarity, 64 * tables)).select("u", "v")
+
+    first = cut(linked(met.where((F.col("node") != F.col("u")) & near("probe", "other")).select("u", F.col("node").alias("v")).distinct()))
+    rooted = components(first)
+    grouped = met.where("n > 2").join(rooted, "node", "left").select("key", "node", "u", F.coalesce("root", "node").alias("root"))
+    mixed = grouped.groupBy("key").agg(F.min("root").alias("r"), F.max("root").alias("s")).where("r != s").select("key")
+    open_ = cut(grouped.join(mixed, "key").join(nodes.select("node", "fps"), "node"))
+    if not open_.isEmpty():
+        one = open_.select("key", F.col("node").alias("x"), "u", F.col("root").alias("rx"), F.col("fps").alias("fx"))
+        two = open_.select(F.col("key").alias("ky"), F.col("node").alias("y"), F.col("root").alias("ry"), F.col("fps").alias("fy"))
+        across = (F.col("key") == F.col("ky")) & (F.col("x") < F.col("y")) & (F.col("rx") != F.col("ry")) & (F.col("x") != F.col("u"))
+        more = one.join(two, across & (apart("fx", "fy") <= differing_bits(similarity, 64 * tables))).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
+        rooted = components(first.unionByName(linked(more)))
     classes = nodes.join(rooted.withColumnRenamed("node", "member"), F.col("node") == F.col("member"), "left").select("node", "low", F.coalesce("root", "node").alias("root"))
     named = cut(classes.join(classes.groupBy("root").agg(F.min("low").alias("component_id")), "root").select("node", "component_id"))
     return rows.join(named, "node").select(F.col("id").alias(id_col), "component_id")
