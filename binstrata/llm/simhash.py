@@ -194,9 +194,10 @@ def apart(one: str, other: str) -> Column:
 def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8, tables: int = 6, searched: int = 4, seed: int = 42) -> DataFrame:
     """One row for each input row: id, component_id, the smallest id that links of similar texts reach.
 
-    Texts are alike if the bits in which all their fingerprints differ speak for a Jaccard
-    similarity of the sets of shingles of at least `similarity`; three bits in 64 are too
-    few for that, so `searched` of them, each with its Golay keys, look for candidates.
+    Texts are alike if the Jaccard similarity of their sets of shingles is at least
+    `similarity`. Three bits in 64 are too few for that, so `searched` fingerprints, each
+    with its Golay keys, look for candidates; the bits in which all fingerprints differ
+    drop those that are far apart, with a wide margin, and the sets themselves decide.
     Sets so alike are of like size, so keys also hold a class of size, 1/similarity^2 wide;
     its bounds differ by fingerprint, so that no pair is kept apart under all of them.
     In a key each text is first compared with the least one; then, where a key still holds
@@ -209,16 +210,17 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches):
-            out = [fingerprints_of(t, words, tables, seed) for t in part.column(1).to_pylist()]
+            out = [fingerprints_of(t, words, tables, seed) for t in part.column(2).to_pylist()]
             grid = np.array(out, dtype=np.uint64).reshape(-1, tables + 1).view(np.int64)
             ends = pa.array(np.arange(part.num_rows + 1, dtype=np.int32) * tables)
             fps = pa.ListArray.from_arrays(ends, pa.array(np.ascontiguousarray(grid[:, 1:]).ravel()))
-            yield pa.record_batch([part.column(0), pa.array(grid[:, 0]), fps], names=["id", "size", "fps"])
+            yield pa.record_batch([part.column(0), part.column(1), pa.array(grid[:, 0]), fps], names=["id", "mark", "size", "fps"])
 
     kind = dict(df.dtypes)[id_col]
-    rows = cut(df.select(df[id_col].alias("id"), df[text_col].cast("string")).mapInArrow(read, f"id {kind}, size long, fps array<long>").withColumn("node", F.xxhash64("size", "fps")))
+    marked = df.select(df[id_col].alias("id"), F.xxhash64(df[text_col].cast("string")).alias("mark"), df[text_col].cast("string").alias("text"))
+    rows = cut(marked.mapInArrow(read, f"id {kind}, mark long, size long, fps array<long>").withColumn("node", F.xxhash64("size", "fps")))
     # texts with the same fingerprints are one node, so copies cost nothing in the search
-    nodes = cut(rows.groupBy("node").agg(F.min("fps").alias("fps"), F.min("size").alias("size"), F.min("id").alias("low")))
+    nodes = cut(rows.groupBy("node").agg(F.min("fps").alias("fps"), F.min("size").alias("size"), F.min("id").alias("low"), F.min("mark").alias("mark")))
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         patterns = once_per_worker("golay", None, error_patterns)
@@ -239,10 +241,25 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
     # of two texts in a key the pair is all there is to know; keys of one text are done with
     met = cut(met.where(F.when(F.col("n") > 2, True).otherwise((F.col("node") != F.col("u")) & near("probe", "other"))))
 
+    def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in slices(batches):
+            sets = [np.unique(shingle_hashes(t, words, seed)).view(np.int64) for t in part.column(1).to_pylist()]
+            yield pa.record_batch([part.column(0), pa.array(sets, pa.list_(pa.int64()))], names=["node", "set"])
+
+    # the average plus four deviations: one pair in 10^4 at the very threshold is beyond
+    within = lambda x, y: apart(x, y) <= differing_bits(similarity, 64 * tables, 4.0)
+
     def linked(pairs: DataFrame) -> DataFrame:
         """The pairs (u, v) that are alike."""
-        a, b = (nodes.select(F.col("node").alias(n), F.col("fps").alias(f)) for n, f in (("u", "fu"), ("v", "fv")))
-        return pairs.join(a, "u").join(b, "v").where(apart("fu", "fv") <= differing_bits(similarity, 64 * tables)).select("u", "v")
+        a, b = (nodes.select(F.col("node").alias(n), F.col("fps").alias(f), F.col("size").alias(m)) for n, f, m in (("u", "fu", "nu"), ("v", "fv", "nv")))
+        like_size = F.least("nu", "nv") >= similarity * F.greatest("nu", "nv") - 1e-9
+        close = cut(pairs.join(a, "u").join(b, "v").where(like_size & within("fu", "fv")).select("u", "v"))
+        wanted = close.select(F.col("u").alias("node")).union(close.select("v")).distinct().join(nodes.select("node", "mark"), "node")
+        texts = marked.select("mark", "text").join(wanted, "mark").groupBy("node").agg(F.min("text").alias("text"))
+        sets = cut(texts.mapInArrow(shingles, "node long, set array<long>"))
+        a, b = (sets.select(F.col("node").alias(n), F.col("set").alias(m)) for n, m in (("u", "su"), ("v", "sv")))
+        both = F.size(F.array_intersect("su", "sv"))
+        return close.join(a, "u").join(b, "v").where(both >= similarity * (F.size("su") + F.size("sv") - both) - 1e-9).select("u", "v")
 
     first = cut(linked(met.where((F.col("node") != F.col("u")) & near("probe", "other")).select("u", F.col("node").alias("v")).distinct()))
     rooted = components(first)
@@ -253,7 +270,7 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
         one = open_.select("key", F.col("node").alias("x"), "u", F.col("root").alias("rx"), F.col("fps").alias("fx"))
         two = open_.select(F.col("key").alias("ky"), F.col("node").alias("y"), F.col("root").alias("ry"), F.col("fps").alias("fy"))
         across = (F.col("key") == F.col("ky")) & (F.col("x") < F.col("y")) & (F.col("rx") != F.col("ry")) & (F.col("x") != F.col("u"))
-        more = one.join(two, across & (apart("fx", "fy") <= differing_bits(similarity, 64 * tables))).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
+        more = one.join(two, across & within("fx", "fy")).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
         rooted = components(first.unionByName(linked(more)))
     classes = nodes.join(rooted.withColumnRenamed("node", "member"), F.col("node") == F.col("member"), "left").select("node", "low", F.coalesce("root", "node").alias("root"))
     named = cut(classes.join(classes.groupBy("root").agg(F.min("low").alias("component_id")), "root").select("node", "component_id"))

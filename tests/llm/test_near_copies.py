@@ -32,3 +32,12 @@ def test_pairs_inside_a_crowd_are_compared(spark):
         texts.append(" ".join([*passage, *own[:60], *(f"n{i}x{k}" for k in range(30))]))
     got = found(spark, texts)
     assert sum(a != b for a, b in zip(got[::2], got[1::2], strict=True)) <= 30  # 79 when only the least text of a key is compared
+
+
+def test_links_are_of_similar_sets(spark):
+    """Pairs on either side of the threshold, where fingerprints alone err both ways."""
+    texts = []
+    for i in range(150):
+        for changed in (0, 46, 60):  # similarities of about 0.76 and 0.70
+            texts.append(" ".join([*(f"a{i}x{k}" for k in range(350 - changed)), *(f"b{i}x{changed}x{k}" for k in range(changed))]))
+    assert found(spark, texts) == classes(texts) == list(range(450))
