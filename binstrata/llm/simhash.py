@@ -29,6 +29,8 @@ GENERATOR, LENGTH, CHECK_BITS = 0b101011100011, 23, 11
 SEGMENTS = ((0, 23), (23, 23), (46, 18))
 MAX_DISTANCE = 3
 SHINGLES_AT_ONCE = 1 << 16
+#: Sets of up to so many shingles are searched by shingles, exactly; classes of size are so many steps of a similarity wide.
+SHORT, STEPS = 64, 8
 
 
 def shingle_hashes(text: str | None, words: int, seed: int) -> np.ndarray:
@@ -162,7 +164,11 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
 def fingerprints_of(text: str | None, words: int, tables: int, seed: int = 42) -> list[int]:
     """The size of the set of a text's shingles, and `tables` fingerprints of it, each from another mix of the hashes."""
-    hashes = np.unique(shingle_hashes(text, words, seed))
+    return fingerprints_from(np.unique(shingle_hashes(text, words, seed)), tables)
+
+
+def fingerprints_from(hashes: np.ndarray, tables: int) -> list[int]:
+    """The same for the sorted hashes of a set."""
     out = [len(hashes)]
     if not len(hashes):
         return out + [0] * tables
@@ -186,20 +192,27 @@ def differing_bits(similarity: float, bits: int, slack: float = 1.0) -> int:
     return int(bits * share + slack * (bits * share * (1 - share)) ** 0.5)
 
 
+def least_hashes(hashes: np.ndarray, similarity: float) -> np.ndarray:
+    """As many of the sorted hashes of a set as any set so alike must share one of."""
+    return hashes[: len(hashes) - int(np.ceil(similarity * len(hashes) - 1e-9)) + 1]
+
+
 def apart(one: str, other: str) -> Column:
     """Differing bits of two arrays of fingerprints."""
     return F.aggregate(F.zip_with(one, other, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
 
 
-def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8, tables: int = 6, searched: int = 4, seed: int = 42) -> DataFrame:
+def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8, tables: int = 6, seed: int = 42) -> DataFrame:
     """One row for each input row: id, component_id, the smallest id that links of similar texts reach.
 
     Texts are alike if the Jaccard similarity of their sets of shingles is at least
-    `similarity`. Three bits in 64 are too few for that, so `searched` fingerprints, each
-    with its Golay keys, look for candidates; the bits in which all fingerprints differ
-    drop those that are far apart, with a wide margin, and the sets themselves decide.
-    Sets so alike are of like size, so keys also hold a class of size, 1/similarity^2 wide;
-    its bounds differ by fingerprint, so that no pair is kept apart under all of them.
+    `similarity`. Three bits in 64 are too few for that, so all fingerprints, each with its
+    Golay keys, look for candidates; the bits in which they differ drop those that are far
+    apart, with a wide margin, and the sets themselves decide. Sets so alike are of like
+    size, so keys also hold a class of size; a set that one as alike in the class below
+    could belong to is in both, so that classes keep no pair apart. Fingerprints of few
+    shingles say little: pairs with a set of up to SHORT meet under the least hashes of
+    either set, of which they have one in common if they are alike.
     In a key each text is first compared with the least one; then, where a key still holds
     texts of several groups, all its pairs across groups are compared as well, so that a
     group of copies costs little and no pair of a key that could join two groups is left out.
@@ -210,32 +223,44 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches):
-            out = [fingerprints_of(t, words, tables, seed) for t in part.column(2).to_pylist()]
+            out, few = [], []
+            for text in part.column(2).to_pylist():
+                hashes = np.unique(shingle_hashes(text, words, seed))
+                out.append(fingerprints_from(hashes, tables))
+                few.append(least_hashes(hashes, similarity).view(np.int64) if len(hashes) * similarity <= SHORT else hashes[:0].view(np.int64))
             grid = np.array(out, dtype=np.uint64).reshape(-1, tables + 1).view(np.int64)
             ends = pa.array(np.arange(part.num_rows + 1, dtype=np.int32) * tables)
             fps = pa.ListArray.from_arrays(ends, pa.array(np.ascontiguousarray(grid[:, 1:]).ravel()))
-            yield pa.record_batch([part.column(0), part.column(1), pa.array(grid[:, 0]), fps], names=["id", "mark", "size", "fps"])
+            yield pa.record_batch([part.column(0), part.column(1), pa.array(grid[:, 0]), fps, pa.array(few, pa.list_(pa.int64()))], names=["id", "mark", "size", "fps", "few"])
 
     kind = dict(df.dtypes)[id_col]
     marked = df.select(df[id_col].alias("id"), F.xxhash64(df[text_col].cast("string")).alias("mark"), df[text_col].cast("string").alias("text"))
-    rows = cut(marked.mapInArrow(read, f"id {kind}, mark long, size long, fps array<long>").withColumn("node", F.xxhash64("size", "fps")))
+    rows = cut(marked.mapInArrow(read, f"id {kind}, mark long, size long, fps array<long>, few array<long>").withColumn("node", F.xxhash64("size", "fps")))
     # texts with the same fingerprints are one node, so copies cost nothing in the search
-    nodes = cut(rows.groupBy("node").agg(F.min("fps").alias("fps"), F.min("size").alias("size"), F.min("id").alias("low"), F.min("mark").alias("mark")))
+    nodes = cut(rows.groupBy("node").agg(F.min("fps").alias("fps"), F.min("size").alias("size"), F.min("few").alias("few"), F.min("id").alias("low"), F.min("mark").alias("mark")))
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         patterns = once_per_worker("golay", None, error_patterns)
         for part in slices(batches, 4096):
-            node = part.column(0).to_numpy()
-            fps = part.column(1).flatten().to_numpy().view(np.uint64).reshape(-1, tables)
-            scale = np.log(np.maximum(part.column(2).to_numpy(), 1)) / (-2 * np.log(similarity))
-            for table in range(searched):
+            node, size, few = part.column(0).to_numpy(), part.column(2).to_numpy(), part.column(3)
+            # keys below zero: the least hashes; their texts have no probe, so the sets decide
+            row = np.repeat(np.arange(part.num_rows), few.value_lengths().to_numpy())
+            yield pa.record_batch([pa.array(few.flatten().to_numpy() | np.int64(-1 << 63)), pa.array(node[row]), pa.array(np.zeros(len(row), dtype=np.int64))], names=["key", "node", "probe"])
+            long = np.flatnonzero(size > SHORT)
+            fps = part.column(1).flatten().to_numpy().view(np.uint64).reshape(-1, tables)[long]
+            scale = np.log(size[long]) / (-STEPS * np.log(similarity))
+            group = np.floor(scale).astype(np.int64)
+            low = scale - group <= 1 / STEPS + 1e-9
+            for table in range(tables):
                 row, key, _ = keys(np.ascontiguousarray(fps[:, table]), patterns, sides_apart=False)
-                group = np.floor(scale + table / searched).astype(np.int64)
                 probe = fps[:, (table + 1) % tables].view(np.int64)
-                yield pa.record_batch([pa.array(key | table << 28 | group[row] << 36), pa.array(node[row]), pa.array(probe[row])], names=["key", "node", "probe"])
+                for down in (0, 1):
+                    used = row[low[row]] if down else row
+                    full = (key[low[row]] if down else key) | table << 28 | group[used] - down + 1 << 36
+                    yield pa.record_batch([pa.array(full), pa.array(node[long][used]), pa.array(probe[used])], names=["key", "node", "probe"])
 
     near = lambda x, y: F.bit_count(F.col(x).bitwiseXOR(F.col(y))) <= differing_bits(similarity, 64, 4.0)
-    keyed = nodes.select("node", "fps", "size").mapInArrow(spread, "key long, node long, probe long")
+    keyed = nodes.select("node", "fps", "size", "few").mapInArrow(spread, "key long, node long, probe long")
     mates = Window.partitionBy("key")
     met = keyed.withColumn("n", F.count(F.lit(1)).over(mates)).withColumn("least", F.min(F.struct("node", "probe")).over(mates)).select("key", "node", "probe", "n", F.col("least.node").alias("u"), F.col("least.probe").alias("other"))
     # of two texts in a key the pair is all there is to know; keys of one text are done with
@@ -246,14 +271,14 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
             sets = [np.unique(shingle_hashes(t, words, seed)).view(np.int64) for t in part.column(1).to_pylist()]
             yield pa.record_batch([part.column(0), pa.array(sets, pa.list_(pa.int64()))], names=["node", "set"])
 
-    # the average plus four deviations: one pair in 10^4 at the very threshold is beyond
-    within = lambda x, y: apart(x, y) <= differing_bits(similarity, 64 * tables, 4.0)
+    # the average plus four deviations: one pair in 10^4 at the very threshold is beyond; few shingles need more
+    within = lambda x, y, n: apart(x, y) <= F.when(F.col(n) <= SHORT, differing_bits(similarity, 64 * tables, 8.0)).otherwise(differing_bits(similarity, 64 * tables, 4.0))
 
     def linked(pairs: DataFrame) -> DataFrame:
         """The pairs (u, v) that are alike."""
         a, b = (nodes.select(F.col("node").alias(n), F.col("fps").alias(f), F.col("size").alias(m)) for n, f, m in (("u", "fu", "nu"), ("v", "fv", "nv")))
         like_size = F.least("nu", "nv") >= similarity * F.greatest("nu", "nv") - 1e-9
-        close = cut(pairs.join(a, "u").join(b, "v").where(like_size & within("fu", "fv")).select("u", "v"))
+        close = cut(pairs.join(a, "u").join(b, "v").withColumn("n", F.least("nu", "nv")).where(like_size & within("fu", "fv", "n")).select("u", "v"))
         wanted = close.select(F.col("u").alias("node")).union(close.select("v")).distinct().join(nodes.select("node", "mark"), "node")
         texts = marked.select("mark", "text").join(wanted, "mark").groupBy("node").agg(F.min("text").alias("text"))
         sets = cut(texts.mapInArrow(shingles, "node long, set array<long>"))
@@ -265,12 +290,12 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
     rooted = components(first)
     grouped = met.where("n > 2").join(rooted, "node", "left").select("key", "node", "u", F.coalesce("root", "node").alias("root"))
     mixed = grouped.groupBy("key").agg(F.min("root").alias("r"), F.max("root").alias("s")).where("r != s").select("key")
-    open_ = cut(grouped.join(mixed, "key").join(nodes.select("node", "fps"), "node"))
+    open_ = cut(grouped.join(mixed, "key").join(nodes.select("node", "fps", "size"), "node"))
     if not open_.isEmpty():
-        one = open_.select("key", F.col("node").alias("x"), "u", F.col("root").alias("rx"), F.col("fps").alias("fx"))
-        two = open_.select(F.col("key").alias("ky"), F.col("node").alias("y"), F.col("root").alias("ry"), F.col("fps").alias("fy"))
+        one = open_.select("key", F.col("node").alias("x"), "u", F.col("root").alias("rx"), F.col("fps").alias("fx"), F.col("size").alias("nx"))
+        two = open_.select(F.col("key").alias("ky"), F.col("node").alias("y"), F.col("root").alias("ry"), F.col("fps").alias("fy"), F.col("size").alias("ny"))
         across = (F.col("key") == F.col("ky")) & (F.col("x") < F.col("y")) & (F.col("rx") != F.col("ry")) & (F.col("x") != F.col("u"))
-        more = one.join(two, across & within("fx", "fy")).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
+        more = one.join(two, across & (F.col("nx") >= similarity * F.col("ny") - 1e-9) & (F.col("ny") >= similarity * F.col("nx") - 1e-9) & within("fx", "fy", "nx")).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
         rooted = components(first.unionByName(linked(more)))
     classes = nodes.join(rooted.withColumnRenamed("node", "member"), F.col("node") == F.col("member"), "left").select("node", "low", F.coalesce("root", "node").alias("root"))
     named = cut(classes.join(classes.groupBy("root").agg(F.min("low").alias("component_id")), "root").select("node", "component_id"))

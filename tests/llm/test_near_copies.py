@@ -41,3 +41,17 @@ def test_links_are_of_similar_sets(spark):
         for changed in (0, 46, 60):  # similarities of about 0.76 and 0.70
             texts.append(" ".join([*(f"a{i}x{k}" for k in range(350 - changed)), *(f"b{i}x{changed}x{k}" for k in range(changed))]))
     assert found(spark, texts) == classes(texts) == list(range(450))
+
+
+def test_pairs_of_unlike_size_and_short_texts_are_found(spark):
+    texts = []
+    for n in (*range(8, 120, 4), *range(120, 1500, 20)):
+        words = [f"w{n}x{k}" for k in range(n)]
+        more = (n - 4) // 4
+        texts.append(" ".join(words))
+        texts.append(" ".join([*words, *(f"m{n}x{k}" for k in range(more))]))
+    want, got = classes(texts), found(spark, texts)
+    assert want == [i // 2 * 2 for i in range(len(texts))]  # a quarter more text: similarity 0.8 or just above
+    short = sum(len(t.split()) <= 68 for t in texts[::2])
+    assert got[: 2 * short] == want[: 2 * short]
+    assert sum(a != b for a, b in zip(got, want, strict=True)) <= 8
