@@ -119,7 +119,9 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
 
     The rows are those whose hashed ids are smallest, so the sample does not depend on
     how tables are stored. Rows without a label or text teach nothing. Without rows of
-    both labels the machine gives everything the share of label 1.
+    both labels the machine gives everything the share of label 1. If a label's rows are
+    more than the sample takes, the bias is moved back to the odds of all labelled rows,
+    so that a score means the same at every size.
     """
     marked = labels.where(F.col(label_col).isin(0, 1)).groupBy(F.col(id_col).alias("lid")).agg(F.max(label_col).cast("int").alias("label"))
     order = (F.xxhash64("lid"), "lid")
@@ -154,7 +156,10 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     # at most max_rows rows, packed: a driver holds them as bytes and views, not as lists
     rows = sorted((r.label, bytes(r.slots)) for r in sample.mapInArrow(read, "label int, slots binary").collect())
     y = np.array([label for label, _ in rows], dtype=float)
-    return Machine(buckets, *fit([np.frombuffer(slots, dtype="<i4") for _, slots in rows], y, len(buckets)))
+    bias, weights, factors = fit([np.frombuffer(slots, dtype="<i4") for _, slots in rows], y, len(buckets))
+    every = {r.label: r["count"] for r in marked.groupBy("label").count().collect()}
+    taken = [min(1.0, max_rows // 2 / every[label]) for label in (0, 1)]
+    return Machine(buckets, bias + float(np.log(taken[0] / taken[1])), weights, factors)
 
 
 def score(docs: DataFrame, machine: Machine, id_col: str = "doc_id", text_col: str = "text", key: str = "toxicity") -> DataFrame:

@@ -45,3 +45,13 @@ def test_held_out_accuracy(spark):
     marks = [(r.toxic, rows[r.doc_id].predicted) for r in spark.read.parquet(f"{SF}/labels.parquet").collect() if rows[r.doc_id].held_out]
     assert sum(t == p for t, p in marks) / len(marks) >= 0.9
     assert not any(p for t, p in marks if not t)
+
+
+def test_score_means_the_same_when_the_sample_is_bounded(spark):
+    """One label in ten; where texts tell nothing the score is that share, however many rows are fitted."""
+    docs = spark.createDataFrame([(i, "same words in every text") for i in range(2000)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i % 10 == 0)) for i in range(2000)], "doc_id long, toxic int")
+    for max_rows in (16_000, 300):
+        machine = toxicity.train(docs, labels, max_rows=max_rows)
+        slots = toxicity.Reader({b: i for i, b in enumerate(machine.buckets.tolist())}).read("same words in every text")
+        assert 0.05 < machine.score(slots) < 0.2
