@@ -13,6 +13,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -62,12 +63,33 @@ class Tables:
         self.parts = {t: r for t, r in ranks.items() if len(t) == 1 or r in self.halves}
 
 
+def newer_symbols(classes: tuple[str, ...] = (r"\p{L}", r"\p{N}")) -> str:
+    """A pattern of the characters that `regex` has in a class and tiktoken's engine, of an older Unicode, has in none.
+
+    Its encoder drops what its pattern does not match, so one text of all characters tells
+    what a class holds there. Empty if the two agree.
+    """
+    import regex
+    import tiktoken
+
+    every = "".join(chr(c) for c in range(0x110000) if not 0xD800 <= c < 0xE000)
+    single = {bytes([i]): i for i in range(256)}
+    newer: set[int] = set()
+    for name in classes:
+        theirs = tiktoken.Encoding("probe", pat_str=name, mergeable_ranks=single, special_tokens={}).encode_ordinary(every)
+        newer.update(map(ord, set(regex.findall(name, every)) - set(bytes(theirs).decode())))
+    starts = sorted(c for c in newer if c - 1 not in newer)
+    ends = sorted(c for c in newer if c + 1 not in newer)
+    return "[" + "".join(f"\\U{a:08x}-\\U{b:08x}" for a, b in zip(starts, ends, strict=True)) + "]" if newer else ""
+
+
 class Codec:
-    def __init__(self, tables: Tables, pattern: str):
+    def __init__(self, tables: Tables, pattern: str, newer: str = ""):
         import ahocorasick
         import regex
 
-        self.split = regex.compile(pattern).findall
+        self.pattern = regex.compile(pattern)
+        self.newer = re.compile(newer) if newer else None
         self.ranks, self.halves = tables.ranks, tables.halves
         size = max(tables.ranks.values()) + 1
         self.bytes_of: list[bytes] = [b""] * size
@@ -153,6 +175,12 @@ class Codec:
             self.pieces[piece] = ids
         return ids
 
+    def split(self, text: str) -> list[str]:
+        """The pattern's matches. Symbols that tiktoken does not know are cut as private ones, which no class holds."""
+        if self.newer is None or text.isascii() or not self.newer.search(text):
+            return self.pattern.findall(text)
+        return [text[m.start() : m.end()] for m in self.pattern.finditer(self.newer.sub("\ue000", text))]
+
     def encode(self, text: str | None) -> bytes:
         """Ids as little-endian unsigned 32-bit integers."""
         known, fresh = self.pieces.get, self._packed
@@ -166,11 +194,11 @@ class Tokenizer:
     """Byte-level BPE for a session: a vocabulary file and the pattern that cuts texts into pieces."""
 
     def __init__(self, spark: SparkSession, path: str, pattern: str):
-        self.key = (path, pattern)
+        self.key = (path, pattern, newer_symbols())
         self.shared = spark.sparkContext.broadcast(Tables(read_ranks(path)))
 
     def codec(self) -> Codec:
-        return once_per_worker("bpe", self.key, lambda: Codec(self.shared.value, self.key[1]))
+        return once_per_worker("bpe", self.key, lambda: Codec(self.shared.value, *self.key[1:]))
 
     def __getstate__(self):
         return {"key": self.key, "shared": self.shared}

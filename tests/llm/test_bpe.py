@@ -16,7 +16,7 @@ VOCABULARY = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
 def pair():
     ranks = bpe.read_ranks(VOCABULARY)
     reference = tiktoken.Encoding("reference", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
-    return bpe.Codec(bpe.Tables(ranks), _tokenizer_assets.PATTERN), reference
+    return bpe.Codec(bpe.Tables(ranks), _tokenizer_assets.PATTERN, bpe.newer_symbols()), reference
 
 
 def ids(codec, text):
@@ -32,6 +32,15 @@ def test_random_texts_match_merging(pair):
             assert ids(codec, text) == reference.encode_ordinary(text)
 
 
+def test_every_code_point_is_cut_as_by_tiktoken(pair):
+    """Letters and numbers that one engine knows and the other does not, beside letters, numbers, blanks and marks."""
+    codec, reference = pair
+    for low in range(0, 0x110000, 0x1000):
+        some = [chr(c) for c in range(low, low + 0x1000) if not 0xD800 <= c < 0xE000]
+        text = "".join(f"a{c} {c}1{c}{c}." for c in some)
+        assert ids(codec, text) == reference.encode_ordinary(text), hex(low)
+
+
 def test_long_piece_and_empty(pair):
     codec, reference = pair
     text = "ababcabcd" * 5000
