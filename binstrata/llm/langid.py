@@ -25,7 +25,9 @@ from pyspark.sql import functions as F
 from binstrata.llm.common import once_per_worker, slices
 
 BUCKETS = 1 << 16
-WORD = re.compile(r"[^\W\d_]+")
+#: Numbers that are no digits (fractions, numerals of scripts) count as word characters in `re`; they are no letters.
+NUMBERS = "".join(c for c in map(chr, range(0x80, 0x110000)) if c.isalnum() and not c.isalpha() and not c.isdecimal())
+WORD = re.compile(rf"[^\W\d_{NUMBERS}]+")
 WORDS_KEPT = 500_000
 WORDS_COUNTED = 500_000
 #: Words whose scores are held at once; a longer text is taken alone.
