@@ -6,6 +6,9 @@ there; distances then obey the triangle inequality. A tree node holds a vantage
 the range of distances from it to either half of its points. A half is left out if the
 triangle inequality puts all of it beyond `factor` times the distance of the k-th best
 point so far: with factor one nothing that counts is lost, a smaller factor prunes more.
+Distances come from a difference of squares, so bounds are slackened by what rounding may
+do at the common norm. Products that decide are computed apart for each pair, in one way
+everywhere, and equal ones are ordered by id.
 
 Equal vectors are indexed once; of a class of equal vectors no query can need more than
 the k+1 smallest ids, so only these are kept beside it.
@@ -28,7 +31,8 @@ LEAF = 128
 SHARD_ROWS = 16_384
 LOT_ROWS = 16_384
 FACTOR = 0.85
-SLACK = 1e-9
+#: Shares of the norm: what rounding may take from a distance, and from a product in a table of products.
+SLACK, ROUNDING = 1e-6, 1e-12
 
 
 class Tree:
@@ -88,33 +92,53 @@ class Tree:
     def search(self, queries: np.ndarray, k: int, factor: float = FACTOR) -> tuple[np.ndarray, np.ndarray]:
         """The k best rows of each query found, by (product, id), and their products; -1 where there are fewer."""
         k = max(1, k)
-        length = np.sqrt((queries * queries).sum(axis=1, keepdims=True))
-        scaled = np.hstack([queries / np.where(length > 0, length, 1.0) * self.norm, np.zeros((len(queries), 1))])
-        best = np.full((len(queries), k), np.inf)
+        points, norm = self.points[:, :-1], self.norm
+        length = np.sqrt((queries * queries).sum(axis=1))
+        per_norm = np.where(length > 0, norm / np.where(length > 0, length, 1.0), 0.0)
+        scaled = np.hstack([queries * per_norm[:, None], np.zeros((len(queries), 1))])
+        best = np.full((len(queries), k), -np.inf)
         rows = np.full((len(queries), k), -1, dtype=np.int64)
+        ids = np.append(self.ids, np.iinfo(np.int64).max)  # row -1: none
 
-        def distances(active: np.ndarray, points: np.ndarray) -> np.ndarray:
-            return np.sqrt(np.maximum(2 * self.norm * self.norm - 2 * scaled[active] @ points.T, 0.0))
+        def distances(products: np.ndarray) -> np.ndarray:
+            """Distances in the tree from products with a query of the common norm."""
+            return np.sqrt(np.maximum(2 * norm * norm - 2 * products, 0.0))
+
+        def take(active: np.ndarray, low: int, high: int) -> None:
+            table = queries[active] @ points[low:high].T
+            least = best[active, -1] - ROUNDING * length[active] * norm
+            one, other = np.nonzero(table >= least[:, None])
+            if not len(one):
+                return
+            owners = np.unique(one)
+            products = np.einsum("nd,nd->n", queries[active[one]], points[low + other])
+            kept = active[owners]
+            owner = np.concatenate([np.repeat(kept, k), active[one]])
+            product = np.concatenate([best[kept].ravel(), products])
+            row = np.concatenate([rows[kept].ravel(), low + other])
+            order = np.lexsort((ids[row], -product, owner))
+            owner, starts = owner[order], np.searchsorted(owner[order], np.sort(kept))
+            place = np.arange(len(owner)) - np.repeat(starts, np.diff(np.append(starts, len(owner))))
+            first = place < k
+            best[owner[first], place[first]] = product[order][first]
+            rows[owner[first], place[first]] = row[order][first]
 
         def visit(node: int, active: np.ndarray) -> None:
             if not len(active):
                 return
             what = self.nodes[node]
             if what[0]:
-                low, high = what[1], what[2]
-                d = np.hstack([best[active], distances(active, self.points[low:high])])
-                r = np.hstack([rows[active], np.broadcast_to(np.arange(low, high), (len(active), high - low))])
-                top = np.argpartition(d, k - 1, axis=1)[:, :k]
-                best[active] = np.take_along_axis(d, top, axis=1)
-                rows[active] = np.take_along_axis(r, top, axis=1)
+                take(active, what[1], what[2])
                 return
             _, near, far, near_range, far_range = what
-            d = distances(active, self.vantage[node][None, :])[:, 0]
+            d = distances(scaled[active] @ self.vantage[node])
             bound = [np.maximum(np.maximum(lo - d, d - hi), 0.0) for lo, hi in (near_range, far_range)]
             first = bound[0] <= bound[1]
 
             def left(which: np.ndarray, b: np.ndarray) -> np.ndarray:
-                return active[which & (b <= factor * best[active].max(axis=1) + SLACK)]
+                worst = best[active, -1]
+                limit = np.where(worst == -np.inf, np.inf, distances(np.where(worst == -np.inf, 0.0, worst) * per_norm[active]))
+                return active[which & (b <= factor * limit + SLACK * norm)]
 
             visit(near, left(first, bound[0]))
             visit(far, left(~first, bound[1]))
@@ -122,9 +146,7 @@ class Tree:
             visit(near, left(~first, bound[0]))
 
         visit(0, np.arange(len(queries)))
-        found = np.maximum(rows, 0)
-        products = np.stack([np.einsum("qd,qd->q", queries, self.points[found[:, j], :-1]) for j in range(k)], axis=1)
-        return np.where(rows >= 0, self.ids[found], -1), np.where(rows >= 0, products, -np.inf)
+        return np.where(rows >= 0, self.ids[rows], -1), best
 
 
 def usable(df: DataFrame, id_col: str, vector_col: str) -> DataFrame:
@@ -172,7 +194,7 @@ def nearest(df: DataFrame, queries: DataFrame, k: int = 20, factor: float = FACT
     lots = max(1, -(-wanted.count() // lot_rows))
     each = wanted.withColumn("lot", F.pmod(F.xxhash64("qid"), F.lit(lots))).withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1)).cast("array<long>")))
     trees = index.withColumn("lot", F.explode(F.sequence(F.lit(0), F.lit(lots - 1)).cast("array<long>")))
-    depth = k + 4
+    depth = k + 1  # the query's own vector may be among them
 
     def look(key: tuple, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if not len(left) or not len(right):

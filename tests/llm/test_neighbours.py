@@ -30,6 +30,24 @@ def test_tree_is_exact_with_factor_one():
     assert np.mean([len(set(a) & set(b)) / 7 for a, b in zip(ids.tolist(), relaxed.tolist(), strict=True)]) > 0.5
 
 
+def test_ties_of_distinct_vectors(spark):
+    """Small integers: very many equal products of distinct vectors, and norms from tiny to large."""
+    draw = np.random.default_rng(6)
+    grid = draw.permutation(np.unique(draw.integers(-2, 3, (3000, 5)), axis=0))
+    for scale in (1.0, 2.0**-40, 2.0**40):
+        rows = [(int(i), [float(x) * scale for x in v]) for i, v in zip(draw.permutation(len(grid)), grid, strict=True) if v.any()]
+        df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+        asked = [i for i, _ in rows if i % 20 == 0]
+        got = {}
+        for r in nearest(df, df.where("vec_id % 20 = 0"), k=20, factor=1.0, shard_rows=500, lot_rows=50).orderBy("query_id", "rank").collect():
+            got.setdefault(r.query_id, []).append((r.vec_id, r.score))
+        ids, vectors = np.array([i for i, _ in rows]), np.array([v for _, v in rows])
+        for q in asked:
+            products = vectors @ vectors[ids == q][0]
+            order = [j for j in np.lexsort((ids, -products)) if ids[j] != q][:20]
+            assert got[q] == [(int(ids[j]), float(products[j])) for j in order]
+
+
 def test_edge_cases(spark):
     draw = np.random.default_rng(1)
     rows = [(i, [float(x) for x in draw.normal(size=4)]) for i in range(60)]
