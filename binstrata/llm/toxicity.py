@@ -121,7 +121,9 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     how tables are stored. Rows without a label or text teach nothing. Without rows of
     both labels the machine gives everything the share of label 1. If a label's rows are
     more than the sample takes, the bias is moved back to the odds of all labelled rows,
-    so that a score means the same at every size.
+    so that a score means the same at every size. The machine's terms are the `keep`
+    buckets that tell the labels of the sample apart best, of those in `least` of its
+    documents or more; both bound the model, not the texts that are scored.
     """
     marked = labels.where(F.col(label_col).isin(0, 1)).groupBy(F.col(id_col).alias("lid")).agg(F.max(label_col).cast("int").alias("label"))
     order = (F.xxhash64("lid"), "lid")

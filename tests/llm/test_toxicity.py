@@ -1,9 +1,12 @@
+import re
 import zlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from binstrata.llm import toxicity
+from binstrata.llm.common import held_out
 from binstrata.llm.queries import op4_toxicity
 
 SF = "/root/testdata/sf0.01"
@@ -55,3 +58,24 @@ def test_score_means_the_same_when_the_sample_is_bounded(spark):
         machine = toxicity.train(docs, labels, max_rows=max_rows)
         slots = toxicity.Reader({b: i for i, b in enumerate(machine.buckets.tolist())}).read("same words in every text")
         assert 0.05 < machine.score(slots) < 0.2
+
+
+def test_query_against_brute_force(spark):
+    """Terms, weights and all pairs of factors worked out one by one; held-out labels change nothing."""
+    sf = "/root/testdata/sf0.001"
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    machine = toxicity.train(docs.where(~held_out()), labels.where(~held_out()))
+    turned = labels.withColumn("toxic", F.when(held_out(), 1 - F.col("toxic")).otherwise(F.col("toxic")))
+    again = toxicity.train(docs.where(~held_out()), turned.where(~held_out()))
+    assert again.bias == machine.bias and np.array_equal(again.weights, machine.weights)
+    slot_of = {b: i for i, b in enumerate(machine.buckets.tolist())}
+    got = {r.doc_id: r for r in op4_toxicity(spark, sf).collect()}
+    for d in docs.collect():
+        found = set()
+        for word in re.findall(r"[^\W\d_]+", (d.text or "").lower()):
+            parts = ["=" + word, *("^" + word[:n] for n in range(3, 7) if len(word) > n), *(word[i : i + 5] for i in range(len(word) - 4))]
+            found |= {slot_of[b] for b in (zlib.crc32(p.encode()) % toxicity.BUCKETS for p in parts) if b in slot_of}
+        near = machine.factors[sorted(found)] @ machine.factors[sorted(found)].T
+        z = machine.bias + sum(machine.weights[i] for i in found) + float(np.triu(near, 1).sum())
+        assert got[d.doc_id].score == pytest.approx(1 / (1 + np.exp(-np.clip(z, -30, 30))), abs=1e-9)
+        assert got[d.doc_id].predicted == int(got[d.doc_id].score >= 0.3)
