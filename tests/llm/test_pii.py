@@ -1,5 +1,7 @@
 import hashlib
+import random
 import re
+import time
 
 import numpy as np
 from pyspark.sql import functions as F
@@ -46,6 +48,8 @@ TEXTS = [
     "1.1" * 3000,
     "x@y.z",
     "x@y.z",
+    "1000.1.1.1 5192.168.1.1 0255.0.0.0000 1.2.3.0256 00001.1.1.1 1.1.1.1000",
+    "4539-1488-0343-6467-1 5 4539 1488 0343 6467  453914880343 6467--4539148803436467 12345678901234567890",
 ]
 
 
@@ -59,16 +63,52 @@ def test_base_spans(spark):
 
 def test_boosting_learns_and_agrees_with_sql(spark):
     draw = np.random.default_rng(4)
-    X = draw.integers(0, 5, (300, len(pii.ALL)))
+    names = pii.FEATURES["card"]
+    X = draw.integers(0, 5, (300, len(names)))
     positive = ((X[:, 1] > 2) ^ (X[:, 3] > 2)).astype(float)
-    model = pii.boost(X, positive, np.ones(300), trees=150)
-    p = pii.predict(model, X)
+    model = pii.boost(X, positive, np.ones(300), names, trees=150)
+    p = pii.predict(model, X, names)
     assert ((p > 0.5) == positive).mean() > 0.97
-    df = spark.createDataFrame([tuple(map(int, x)) for x in X], ", ".join(f"{f} int" for f in pii.ALL))
-    got = [r.p for r in df.select(model.column(F.struct(*pii.ALL)).alias("p")).collect()]
+    df = spark.createDataFrame([tuple(map(int, x)) for x in X], ", ".join(f"{f} int" for f in names))
+    got = [r.p for r in df.select(model.column(F.struct(*names)).alias("p")).collect()]
     assert np.allclose(got, p)
 
 
+def with_luhn(body):
+    return next(body + str(d) for d in range(10) if luhn(body + str(d)))
+
+
+def test_trees_use_form_and_context_and_refuse_candidates(spark):
+    """Cards stand between blanks and start with 4; numbers that pass by chance stand before letters or start otherwise."""
+    draw = random.Random(8)
+    number = lambda lead: with_luhn(lead + "".join(draw.choice("0123456789") for _ in range(14)))
+    rows = []
+    for i in range(600):
+        other = "".join(draw.choice("0123456789") for _ in range(16))
+        rows.append((i, f"pay {number('4')} or 4{other[1:]}x and 7{other[1:]} from 10.2.{i % 256}.7 v1.2.3 mail me.{i}@host-{i}.example.org ring +1 (415) 555-{i:04d} or +12 3"))
+    good = number("4")
+    rows += [(9000, f"ring +1 (269) 555-3296 {good} now"), (9001, f"ring +1 (269) 555-3296 {number('7')} now"), (9002, f"ring +1 (269) 555-3296 {good}x"), (9003, "write me [at] host [dot] org")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    models = pii.train(pii.cut(pii.candidates(df, "doc_id", "text")))
+    assert all(models[kind].features() and models[kind].threshold <= 1 for kind in pii.KINDS)  # negatives for every kind
+    assert "lead" in models["card"].features() and "after" in models["card"].features()
+    got = {r.doc_id: r.spans for r in pii.digest(pii.detect(df)).collect()}
+    assert got[9000] == "phone:5:22,card:23:39"
+    assert got[9001] == "phone:5:22"  # the checksum is right, the form is not
+    assert got[9002] == "phone:5:22"  # the form is right, the surroundings are not
+
+
+def test_work_grows_with_the_matches_not_with_their_square(spark):
+    took = []
+    for n in (2000, 8000):
+        df = spark.createDataFrame([(1, " ".join(f"+1 (415) 555-{i:04d}" for i in range(n)))], "doc_id long, text string")
+        began = time.perf_counter()
+        (row,) = pii.digest(pii.detect(df)).collect()
+        took.append(time.perf_counter() - began)
+        assert row.n_phone == n and row.spans.count("phone") == n
+    assert took[1] < 60
+
+
 def test_redact(spark):
     df = spark.createDataFrame([("é x@y.z and 1.2.3.4!", [(0, 2, 7), (1, 12, 19)]), ("none", [])], "text string, spans array<struct<kind:int,start:int,stop:int>>")
     assert [r[0] for r in df.select(pii.redact(F.col("text"), F.col("spans"))).collect()] == ["é [EMAIL] and [IP]!", "none"]
@@ -93,13 +133,6 @@ def test_query_against_brute_force(spark):
     assert swallowed < len(docs) / 50
 
 
-def test_swallowed_number_is_added(spark):
-    plain = [(i, f"text 4539148803436467 and +1 (269) 555-32{i % 90 + 10} or 12 3{i} 4539148803436468") for i in range(200)]
-    df = spark.createDataFrame([*plain, (900, "ring +1 (269) 555-3296 4524132264652876 now")], "doc_id long, text string")
-    got = {r.doc_id: r.spans for r in pii.digest(pii.detect(df)).collect()}
-    assert got[900] == "phone:5:22,card:23:39"
-
-
 def test_no_python_in_plan(spark):
     plan = op6_personal_data(spark, SF)._jdf.queryExecution().toString()
     assert "Python" not in plan and "Arrow" not in plan
