@@ -156,12 +156,16 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     rows = cut(fingerprints(df, id_col, text_col, words, seed))
     distinct = rows.groupBy("fp").agg(F.min("id").alias("low"))
     rooted = components(links(distinct))
-    classes = distinct.join(rooted, F.col("fp") == F.col("node"), "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
-    least = classes.groupBy("root").agg(F.min("low").alias("component_id"))
-    named = classes.join(least, "root").select("fp", "component_id")
+    classes = cut(distinct.join(rooted, F.col("fp") == F.col("node"), "left").select("fp", "low", F.coalesce("root", "fp").alias("root")))
+    named = classes.join(_least(classes), "root").select("fp", "component_id")
     return rows.join(named, "fp").select(F.col("id").alias(id_col), F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def _least(classes: DataFrame) -> DataFrame:
+    """The smallest id of each root; written, so that the join with it shuffles both sides anew and a hot root's rows can be split."""
+    return cut(classes.groupBy("root").agg(F.min("low").alias("component_id")))
+
+
 def fingerprints_of(text: str | None, words: int, tables: int, seed: int = 42) -> list[int]:
     """The size of the set of a text's shingles, and `tables` fingerprints of it, each from another mix of the hashes."""
     return fingerprints_from(np.unique(shingle_hashes(text, words, seed)), tables)
@@ -202,7 +206,7 @@ def apart(one: str, other: str) -> Column:
     return F.aggregate(F.zip_with(one, other, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
 
 
-def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8, tables: int = 6, seed: int = 42) -> DataFrame:
+def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8, tables: int = 6, seed: int = 42, exact: bool = False) -> DataFrame:
     """One row for each input row: id, component_id, the smallest id that links of similar texts reach.
 
     Texts are alike if the Jaccard similarity of their sets of shingles is at least
@@ -217,9 +221,13 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
     texts of several groups, all its pairs across groups are compared as well, so that a
     group of copies costs little and no pair of a key that could join two groups is left out.
 
+    With `exact`, sets of any size meet under their least hashes, of which each two that
+    are alike share one: no pair is missed, at the price of a key for each fifth shingle.
+
     Texts of fewer words than a shingle are one shingle; null and blank ones are alike.
     Null ids get the component of their text. Other columns are left out.
     """
+    short = 1 << 62 if exact else SHORT
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches):
@@ -227,7 +235,7 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
             for text in part.column(2).to_pylist():
                 hashes = np.unique(shingle_hashes(text, words, seed))
                 out.append(fingerprints_from(hashes, tables))
-                few.append(least_hashes(hashes, similarity).view(np.int64) if len(hashes) * similarity <= SHORT else hashes[:0].view(np.int64))
+                few.append(least_hashes(hashes, similarity).view(np.int64) if len(hashes) * similarity <= short else hashes[:0].view(np.int64))
             grid = np.array(out, dtype=np.uint64).reshape(-1, tables + 1).view(np.int64)
             ends = pa.array(np.arange(part.num_rows + 1, dtype=np.int32) * tables)
             fps = pa.ListArray.from_arrays(ends, pa.array(np.ascontiguousarray(grid[:, 1:]).ravel()))
@@ -246,7 +254,7 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
             # keys below zero: the least hashes; their texts have no probe, so the sets decide
             row = np.repeat(np.arange(part.num_rows), few.value_lengths().to_numpy())
             yield pa.record_batch([pa.array(few.flatten().to_numpy() | np.int64(-1 << 63)), pa.array(node[row]), pa.array(np.zeros(len(row), dtype=np.int64))], names=["key", "node", "probe"])
-            long = np.flatnonzero(size > SHORT)
+            long = np.flatnonzero(size > short)
             fps = part.column(1).flatten().to_numpy().view(np.uint64).reshape(-1, tables)[long]
             scale = np.log(size[long]) / (-STEPS * np.log(similarity))
             group = np.floor(scale).astype(np.int64)
@@ -297,6 +305,6 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
         across = (F.col("key") == F.col("ky")) & (F.col("x") < F.col("y")) & (F.col("rx") != F.col("ry")) & (F.col("x") != F.col("u"))
         more = one.join(two, across & (F.col("nx") >= similarity * F.col("ny") - 1e-9) & (F.col("ny") >= similarity * F.col("nx") - 1e-9) & within("fx", "fy", "nx")).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
         rooted = components(first.unionByName(linked(more)))
-    classes = nodes.join(rooted.withColumnRenamed("node", "member"), F.col("node") == F.col("member"), "left").select("node", "low", F.coalesce("root", "node").alias("root"))
-    named = cut(classes.join(classes.groupBy("root").agg(F.min("low").alias("component_id")), "root").select("node", "component_id"))
+    classes = cut(nodes.join(rooted.withColumnRenamed("node", "member"), F.col("node") == F.col("member"), "left").select("node", "low", F.coalesce("root", "node").alias("root")))
+    named = cut(classes.join(_least(classes), "root").select("node", "component_id"))
     return rows.join(named, "node").select(F.col("id").alias(id_col), "component_id")

@@ -18,9 +18,25 @@ def classes(texts, similarity=0.8):
     return least
 
 
-def found(spark, texts):
+def found(spark, texts, **options):
     df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
-    return [r.component_id for r in simhash.similar_documents(df).orderBy("doc_id").collect()]
+    return [r.component_id for r in simhash.similar_documents(df, **options).orderBy("doc_id").collect()]
+
+
+def test_recall_of_pairs_by_similarity(spark):
+    """Isolated pairs from the threshold on: nine in ten or more are found, and all of them by the exact search."""
+    texts = []
+    for i in range(240):
+        n, changed = 120 + 5 * i, (i % 4) * (120 + 5 * i) // 45  # similarities from 0.9 down to 0.8 and below
+        body = [f"a{i}x{k}" for k in range(n)]
+        texts += [" ".join(body), " ".join([*body[: n - changed], *(f"b{i}x{k}" for k in range(changed + n // 10))])]
+    want = classes(texts)
+    linked = [i for i in range(1, len(texts), 2) if want[i] != i]
+    assert len(linked) > 200
+    got = found(spark, texts)
+    assert all(a in (b, i) for i, (a, b) in enumerate(zip(got, want, strict=True)))  # no link that is none
+    assert sum(got[i] == want[i] for i in linked) >= 0.95 * len(linked)
+    assert found(spark, texts, exact=True) == want
 
 
 def test_pairs_inside_a_crowd_are_compared(spark):

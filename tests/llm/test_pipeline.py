@@ -4,7 +4,6 @@ import re
 import numpy as np
 from binstrata import _tokenizer_assets
 import tiktoken
-import xxhash
 from pyspark.sql import functions as F
 
 import corpus_pipeline
@@ -14,19 +13,10 @@ from binstrata.llm.common import held_out
 SF = "/root/testdata/sf0.001"
 
 
-def plain_fingerprints(text, tables=6):
-    """Majority bits of the set of five-word shingles, bit by bit."""
+def plain_shingles(text):
+    """The set of five-word shingles; a text of fewer words is one, one without words has none."""
     words = [w for w in "".join(" " if c in " \t\n\x0b\x0c\r" else c for c in low(text)).split(" ") if w]
-    hashes = {xxhash.xxh64_intdigest(" ".join(words[i : i + 5]).encode(), 42) for i in range(max(1, len(words) - 4))} if words else set()
-    full, out = (1 << 64) - 1, []
-    for table in range(tables):
-        mixed = []
-        for h in hashes:
-            h = (h ^ (0x9E3779B97F4A7C15 * (table + 1) & full)) * 0xBF58476D1CE4E5B9 & full
-            h = (h ^ h >> 31) * 0x94D049BB133111EB & full
-            mixed.append(h ^ h >> 29)
-        out.append(sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in mixed) > len(mixed)))
-    return out
+    return {" ".join(words[i : i + 5]) for i in range(max(1, len(words) - 4))} if words else set()
 
 
 def plain_classes(items, ids, alike):
@@ -72,9 +62,9 @@ def test_stages_against_brute_force(spark):
 
     apart = stage[2](spark, unique, SF).cache()
     ids = sorted(last.values())
-    prints = [plain_fingerprints(rows[i].text) for i in ids]
-    alike = lambda a, b: sum((x ^ y).bit_count() for x, y in zip(a, b, strict=True)) <= simhash.differing_bits(0.8, 64 * len(a))
-    assert sorted(r.doc_id for r in apart.collect()) == sorted(set(plain_classes(prints, ids, alike)))
+    sets = [plain_shingles(rows[i].text) for i in ids]
+    alike = lambda a, b: len(a & b) >= 0.8 * len(a | b) - 1e-9
+    assert sorted(r.doc_id for r in apart.collect()) == sorted(set(plain_classes(sets, ids, alike)))
 
     mixed = stage[3](spark, apart, SF)
     taken = {r.doc_id: r for r in mixing.mix(apart).collect()}
@@ -114,3 +104,16 @@ def test_odd_rows(spark):
         assert stage(spark, df.limit(0), SF).count() == 0
         df = spark.createDataFrame(stage(spark, df, SF).collect() or [], stage(spark, df, SF).schema)
     assert {r.doc_id for r in df.collect()} == {4, 5}
+
+
+def test_null_and_repeated_ids(spark):
+    """Decisions are made for rows, not for all rows of an id."""
+    long = " ".join(f"w{i}" for i in range(40))
+    rows = [(None, "Same text", 0), (None, "unique one", 0), (None, long, 0), (3, "same text", 0), (5, "other a", 0), (5, "other b", 0), (7, "OTHER A", 0), (8, long + " more", 0), (9, "y", 0), (9, "y", 0), (9, "Y", 0)]
+    df = spark.createDataFrame([(i, t, "en", "s", n) for i, t, n in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    unique = corpus_pipeline.drop_copies(spark, df, SF)
+    kept = [(r.doc_id, r.text) for r in unique.collect()]
+    assert sorted(kept, key=str) == sorted([(None, "unique one"), (None, long), (3, "same text"), (5, "other b"), (7, "OTHER A"), (8, long + " more"), *[x for x in kept if x[0] == 9]], key=str)
+    assert len([x for x in kept if x[0] == 9]) == 1
+    near = [(r.doc_id, r.text) for r in corpus_pipeline.drop_near_copies(spark, unique, SF).collect()]
+    assert sorted(set(kept) - set(near), key=str) == [(8, long + " more")]
