@@ -31,6 +31,9 @@ MAX_DISTANCE = 3
 SHINGLES_AT_ONCE = 1 << 16
 #: Sets of up to so many shingles are searched by shingles, exactly; classes of size are so many steps of a similarity wide.
 SHORT, STEPS = 64, 8
+#: Least hashes of a set that say whether others hold them too, and the share of them that a set with a partner has in common with some:
+#: 0.8 of its shingles, of which a partner a quarter larger has 0.8 among its own least, less four standard deviations.
+SKETCH, SEEN = 32, 0.3
 
 
 def shingle_hashes(text: str | None, words: int, seed: int) -> np.ndarray:
@@ -231,21 +234,22 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches):
-            out, few = [], []
+            out, few, sketch = [], [], []
             for text in part.column(2).to_pylist():
                 hashes = np.unique(shingle_hashes(text, words, seed))
                 out.append(fingerprints_from(hashes, tables))
+                sketch.append(hashes[:SKETCH].view(np.int64))
                 few.append(least_hashes(hashes, similarity).view(np.int64) if len(hashes) * similarity <= short else hashes[:0].view(np.int64))
             grid = np.array(out, dtype=np.uint64).reshape(-1, tables + 1).view(np.int64)
             ends = pa.array(np.arange(part.num_rows + 1, dtype=np.int32) * tables)
             fps = pa.ListArray.from_arrays(ends, pa.array(np.ascontiguousarray(grid[:, 1:]).ravel()))
-            yield pa.record_batch([part.column(0), part.column(1), pa.array(grid[:, 0]), fps, pa.array(few, pa.list_(pa.int64()))], names=["id", "mark", "size", "fps", "few"])
+            yield pa.record_batch([part.column(0), part.column(1), pa.array(grid[:, 0]), fps, pa.array(few, pa.list_(pa.int64())), pa.array(sketch, pa.list_(pa.int64()))], names=["id", "mark", "size", "fps", "few", "sketch"])
 
     kind = dict(df.dtypes)[id_col]
     marked = df.select(df[id_col].alias("id"), F.xxhash64(df[text_col].cast("string")).alias("mark"), df[text_col].cast("string").alias("text"))
-    rows = cut(marked.mapInArrow(read, f"id {kind}, mark long, size long, fps array<long>, few array<long>").withColumn("node", F.xxhash64("size", "fps")))
+    rows = cut(marked.mapInArrow(read, f"id {kind}, mark long, size long, fps array<long>, few array<long>, sketch array<long>").withColumn("node", F.xxhash64("size", "fps")))
     # texts with the same fingerprints are one node, so copies cost nothing in the search
-    nodes = cut(rows.groupBy("node").agg(F.min("fps").alias("fps"), F.min("size").alias("size"), F.min("few").alias("few"), F.min("id").alias("low"), F.min("mark").alias("mark")))
+    nodes = cut(rows.groupBy("node").agg(F.min("fps").alias("fps"), F.min("size").alias("size"), F.min("few").alias("few"), F.min("sketch").alias("sketch"), F.min("id").alias("low"), F.min("mark").alias("mark")))
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         patterns = once_per_worker("golay", None, error_patterns)
@@ -267,8 +271,19 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
                     full = (key[low[row]] if down else key) | table << 28 | group[used] - down + 1 << 36
                     yield pa.record_batch([pa.array(full), pa.array(node[long][used]), pa.array(probe[used])], names=["key", "node", "probe"])
 
+    def alone(sets: DataFrame, column: str) -> DataFrame:
+        """Rows (node, alone): how many hashes of a node's array no other node's has; nodes without such are left out."""
+        held = sets.select("node", F.explode(column).alias("h")).groupBy("h").agg(F.count(F.lit(1)).alias("n"), F.min("node").alias("node"))
+        return held.where("n = 1").groupBy("node").agg(F.count(F.lit(1)).alias("alone"))
+
+    searched = nodes.select("node", "fps", "size", "few")
+    if not exact:
+        single = alone(nodes.select("node", "sketch"), "sketch").withColumnRenamed("node", "single")
+        common = F.size("sketch") - F.coalesce("alone", F.lit(0)) >= SEEN * F.size("sketch")
+        searched = cut(nodes.join(single, F.col("node") == F.col("single"), "left").where(common).select("node", "fps", "size", "few"))
+
     near = lambda x, y: F.bit_count(F.col(x).bitwiseXOR(F.col(y))) <= differing_bits(similarity, 64, 4.0)
-    keyed = nodes.select("node", "fps", "size", "few").mapInArrow(spread, "key long, node long, probe long")
+    keyed = searched.mapInArrow(spread, "key long, node long, probe long")
     mates = Window.partitionBy("key")
     met = keyed.withColumn("n", F.count(F.lit(1)).over(mates)).withColumn("least", F.min(F.struct("node", "probe")).over(mates)).select("key", "node", "probe", "n", F.col("least.node").alias("u"), F.col("least.probe").alias("other"))
     # of two texts in a key the pair is all there is to know; keys of one text are done with
@@ -282,28 +297,38 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
     # the average plus four deviations: one pair in 10^4 at the very threshold is beyond; few shingles need more
     within = lambda x, y, n: apart(x, y) <= F.when(F.col(n) <= SHORT, differing_bits(similarity, 64 * tables, 8.0)).otherwise(differing_bits(similarity, 64 * tables, 4.0))
 
+    def sets_of(wanted: DataFrame) -> DataFrame:
+        """Rows (node, set) of some nodes."""
+        known = wanted.join(nodes.select("node", "mark"), "node")
+        texts = marked.select("mark", "text").join(known, "mark").groupBy("node").agg(F.min("text").alias("text"))
+        return cut(texts.mapInArrow(shingles, "node long, set array<long>"))
+
     def linked(pairs: DataFrame) -> DataFrame:
         """The pairs (u, v) that are alike."""
         a, b = (nodes.select(F.col("node").alias(n), F.col("fps").alias(f), F.col("size").alias(m)) for n, f, m in (("u", "fu", "nu"), ("v", "fv", "nv")))
         like_size = F.least("nu", "nv") >= similarity * F.greatest("nu", "nv") - 1e-9
         close = cut(pairs.join(a, "u").join(b, "v").withColumn("n", F.least("nu", "nv")).where(like_size & within("fu", "fv", "n")).select("u", "v"))
-        wanted = close.select(F.col("u").alias("node")).union(close.select("v")).distinct().join(nodes.select("node", "mark"), "node")
-        texts = marked.select("mark", "text").join(wanted, "mark").groupBy("node").agg(F.min("text").alias("text"))
-        sets = cut(texts.mapInArrow(shingles, "node long, set array<long>"))
+        sets = sets_of(close.select(F.col("u").alias("node")).union(close.select("v")).distinct())
         a, b = (sets.select(F.col("node").alias(n), F.col("set").alias(m)) for n, m in (("u", "su"), ("v", "sv")))
         both = F.size(F.array_intersect("su", "sv"))
         return close.join(a, "u").join(b, "v").where(both >= similarity * (F.size("su") + F.size("sv") - both) - 1e-9).select("u", "v")
 
     first = cut(linked(met.where((F.col("node") != F.col("u")) & near("probe", "other")).select("u", F.col("node").alias("v")).distinct()))
     rooted = components(first)
+    ends = [f("root").over(mates).alias(n) for f, n in ((F.min, "r"), (F.max, "s"))]
     grouped = met.where("n > 2").join(rooted, "node", "left").select("key", "node", "u", F.coalesce("root", "node").alias("root"))
-    mixed = grouped.groupBy("key").agg(F.min("root").alias("r"), F.max("root").alias("s")).where("r != s").select("key")
-    open_ = cut(grouped.join(mixed, "key").join(nodes.select("node", "fps", "size"), "node"))
+    open_ = cut(grouped.select("*", *ends).where("r != s").select("key", "node", "u", "root"))
     if not open_.isEmpty():
-        one = open_.select("key", F.col("node").alias("x"), "u", F.col("root").alias("rx"), F.col("fps").alias("fx"), F.col("size").alias("nx"))
-        two = open_.select(F.col("key").alias("ky"), F.col("node").alias("y"), F.col("root").alias("ry"), F.col("fps").alias("fy"), F.col("size").alias("ny"))
+        # what a text shares with all others of such keys bounds what it shares with any one
+        sets = sets_of(open_.select("node").distinct())
+        shares = sets.join(alone(sets, "set"), "node", "left").select("node", F.size("set").alias("size"), (F.size("set") - F.coalesce("alone", F.lit(0))).alias("shared"))
+        shares = shares.where(F.col("shared") >= similarity * F.col("size") - 1e-9).join(nodes.select("node", "fps"), "node")
+        still = cut(open_.join(shares, "node"))
+        one = still.select("key", F.col("node").alias("x"), "u", F.col("root").alias("rx"), F.col("fps").alias("fx"), F.col("size").alias("nx"), F.col("shared").alias("sx"))
+        two = still.select(F.col("key").alias("ky"), F.col("node").alias("y"), F.col("root").alias("ry"), F.col("fps").alias("fy"), F.col("size").alias("ny"), F.col("shared").alias("sy"))
         across = (F.col("key") == F.col("ky")) & (F.col("x") < F.col("y")) & (F.col("rx") != F.col("ry")) & (F.col("x") != F.col("u"))
-        more = one.join(two, across & (F.col("nx") >= similarity * F.col("ny") - 1e-9) & (F.col("ny") >= similarity * F.col("nx") - 1e-9) & within("fx", "fy", "nx")).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
+        enough = F.least("sx", "sy") * (1 + similarity) >= similarity * (F.col("nx") + F.col("ny")) - 1e-9
+        more = one.join(two, across & enough & within("fx", "fy", "nx")).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
         rooted = components(first.unionByName(linked(more)))
     classes = cut(nodes.join(rooted.withColumnRenamed("node", "member"), F.col("node") == F.col("member"), "left").select("node", "low", F.coalesce("root", "node").alias("root")))
     named = cut(classes.join(_least(classes), "root").select("node", "component_id"))
