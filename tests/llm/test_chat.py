@@ -79,6 +79,37 @@ def test_edge_cases(spark):
     assert chat.repair(df.limit(0)).count() == 0
 
 
+def test_crowded_and_long_conversations(spark, monkeypatch):
+    """Turns without numbers, on one number, repeated, and numbers far apart: blocks stay small and the cost is that of the whole."""
+    draw = random.Random(4)
+    rows = [(1, None, draw.choice(ROLES), f"n{i}") for i in range(3000)]  # no numbers
+    rows += [(None, None, "user", "same")] * 2000 + [(None, None, "assistant", "same")] * 100  # two turns, repeated
+    rows += [(2, 7, draw.choice(ROLES), f"e{i}") for i in range(1500)] + [(2, 6, "system", "start"), (2, 8, "assistant", "end"), (2, None, "user", "none")]
+    rows += [(3, i, ROLES[1 + i % 2], f"t{i}") for i in range(-70, 9000)]  # many runs, below zero too
+    rows += [(4, 1 << 40, "assistant", "far"), (4, -(1 << 40), "user", "near"), (4, 0, "user", "x")]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").repartition(5)
+    monkeypatch.setattr(chat, "GROUP", 8)
+    got = {}
+    for r in chat.repair(df).orderBy("conv_id", "block").collect():
+        got.setdefault(r.conv_id, []).append(r)
+    from pyspark.sql import functions as F
+
+    marked = {}
+    for r in df.select("*", F.xxhash64("role", "text").alias("mark")).collect():
+        marked.setdefault(r.conv_id, []).append((r.turn is not None, r.turn or 0, r.mark, r.role, r.text))
+    for conv, turns in marked.items():
+        turns.sort()
+        parts, cost = got[conv], chat.edges([chat.table_of([t[3] for t in turns])])[0]
+        assert [p.block for p in parts] == list(range(len(parts))) and {p.blocks for p in parts} == {len(parts)}
+        assert sum(p.turns for p in parts) == len(turns) and max(p.turns for p in parts) <= chat.CROWDED
+        assert {p.cost for p in parts} == {cost}
+        assert cost == sum(chat.MERGE * p.merged + chat.RELABEL * p.relabelled + chat.INSERT * p.inserted for p in parts)
+        rendered = "".join(p.rendered for p in parts)
+        at = 0
+        for t in turns:
+            at = rendered.index(t[4], at) + len(t[4])
+
+
 def test_query_against_brute_force(spark):
     convs = {}
     for r in spark.read.parquet(f"{SF}/conversations.parquet").orderBy("conv_id", "turn").collect():
