@@ -8,27 +8,40 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from binstrata.functions.expressions import order_key, unit_hash
-from binstrata.operators.quota import cell_quotas
+from binstrata.operators.sampler import FEW, sample
 from binstrata.sources.store import pin
 
 SMALL = 50_000
+#: Rows of a node that one task may rank.
+NODE_ROWS = 4_000_000
 
 
 def simple_random(df: DataFrame, num: int, den: int, seed: int | str = 0, n: int | None = None) -> DataFrame:
     """floor(n*num/den) rows without replacement: those of the smallest keys.
 
-    Few rows are found by a bounded heap in each task. For many, a hash threshold first
-    leaves little more than the rows wanted.
+    Few rows are found by a bounded heap in each task. For many, the key that ends the
+    sample is found by counting; rows are then filtered where they are.
     """
     n = df.count() if n is None else n
     k = n * num // den
     keyed = df.withColumn("_key", order_key(F.col("rid"), seed))
     if k <= SMALL:
         return keyed.orderBy("_key", "rid").limit(k).drop("_key")
-    # md5 text is uniform: the first 8 hex digits below a bound leave k + 8 sqrt(k) rows on average
-    bound = min(1 << 32, int((k + 8 * k**0.5) / n * (1 << 32)) + 1)
-    near = keyed.where(F.conv(F.substring("_key", 1, 8), 16, 10).cast("long") < bound)
-    return near.orderBy("_key", "rid").limit(k).drop("_key")
+    # the k-th key is found by counting keys by their first digits, at most 65,536 counts each time
+    first, left = _holds(keyed, 1, k)
+    second, left = _holds(keyed.where(F.substring("_key", 1, 4) == first), 5, left)
+    head = F.substring("_key", 1, 8)
+    last = keyed.where(head == first + second).orderBy("_key", "rid").limit(left)  # a row in 2^32
+    return keyed.where(head < first + second).unionByName(last).drop("_key")
+
+
+def _holds(keyed: DataFrame, at: int, k: int) -> tuple[str, int]:
+    """The four digits from `at` on that the k-th smallest key has, and its place among keys that have them."""
+    for digits, n in sorted((r.d, r["count"]) for r in keyed.groupBy(F.substring("_key", at, 4).alias("d")).count().collect()):
+        if k <= n:
+            return digits, k
+        k -= n
+    return "ffff", k
 
 
 def simple_bernoulli(df: DataFrame, num: int, den: int, seed: int | str = 0) -> DataFrame:
@@ -42,25 +55,28 @@ def bernoulli_md5(df: DataFrame, num: int, den: int, seed: int | str = 0) -> Dat
     return df.where(draw * den < F.lit(num) * (1 << 32))
 
 
-def stratified(df: DataFrame, strata: str, num: int, den: int, seed: int | str = 0, rule: str = "carry_all") -> DataFrame:
-    """The same share of each stratum, strata being a column of positions' regions."""
+def stratified(df: DataFrame, strata: str, num: int, den: int, seed: int | str = 0, rule: str = "carry_all", n: int | None = None, count: int | None = None) -> DataFrame:
+    """The same share of each stratum, strata being a column of positions' regions; `n` rows in `count` strata, if known."""
     rows = df.withColumn("bin", F.lit(0)).withColumn("sector", F.col(strata))
     cells = rows.groupBy("bin", "sector").agg(F.count(F.lit(1)).alias("ones"))
-    quotas = cell_quotas(cells, num, den, rule, seed)
-    by_cell = Window.partitionBy("sector").orderBy("_key", "rid")
-    joined = rows.join(quotas.select("sector", "quota"), "sector").withColumn("_key", order_key(F.col("rid"), seed))
-    return joined.withColumn("_n", F.row_number().over(by_cell)).where("_n <= quota").select(*df.columns)
+    return sample(rows, cells, num, den, seed, rule, n, cells=count).select(*df.columns)
 
 
-def kdtree_strata(df: DataFrame, dims: list[str], depth: int, exact: bool = True) -> DataFrame:
+def kdtree_strata(df: DataFrame, dims: list[str], depth: int, exact: bool = True, n: int | None = None) -> DataFrame:
     """Add `leaf`: median splits, level by level, dimensions in turn.
 
-    Exact splits rank each node's rows (ties by rid), one shuffle a level; the first
-    levels have few nodes, so they suit tables of moderate size. With `exact=False` each
-    level takes one pass for approximate medians and splits by comparison, without moving rows.
+    Exact splits halve each node by rank (ties by rid). Nodes of more than NODE_ROWS rows
+    are split as in `kdtree_strata_ranged`, without a window over the node; smaller ones
+    are ranked, one shuffle a level. With `exact=False` each level takes one pass for
+    approximate medians and splits by comparison, without moving rows.
     """
     rows = df.withColumn("leaf", F.lit(0).cast("long"))
-    for level in range(depth):
+    if exact:
+        n = df.count() if n is None else n
+        large = min(depth, max(0, (max(n - 1, 0) // NODE_ROWS).bit_length()))
+        if large:
+            rows = kdtree_strata_ranged(df, dims, large)
+    for level in range(large if exact else 0, depth):
         dim = dims[level % len(dims)]
         if exact:
             node = Window.partitionBy("leaf")
@@ -99,8 +115,11 @@ def kdtree_strata_ranged(df: DataFrame, dims: list[str], depth: int, ranges: int
     return rows
 
 
-def kdtree_sample(df: DataFrame, dims: list[str], depth: int, num: int, den: int, seed: int | str = 0, exact: bool = True) -> DataFrame:
-    return stratified(kdtree_strata(df, dims, depth, exact), "leaf", num, den, seed)
+def kdtree_sample(df: DataFrame, dims: list[str], depth: int, num: int, den: int, seed: int | str = 0, exact: bool = True, n: int | None = None) -> DataFrame:
+    strata = kdtree_strata(df, dims, depth, exact, n)
+    if n is not None and n * num >= FEW * den << depth:
+        strata = pin(strata)  # a threshold reads it more than once
+    return stratified(strata, "leaf", num, den, seed, n=n, count=1 << depth)
 
 
 def kdtree_permutation(strata: DataFrame) -> DataFrame:

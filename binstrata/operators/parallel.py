@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from binstrata.functions.expressions import CHUNK, div
-from binstrata.operators.index import build_index
+from binstrata.operators.index import build_index, positions
+from binstrata.operators.sampler import index_sample
 
 
 def plan_blocks(rows: DataFrame, n: int, blocks: int, align: bool = True) -> DataFrame:
@@ -27,8 +30,29 @@ def assign(blocks: DataFrame, workers: int) -> DataFrame:
     return blocks.select("block").distinct().withColumn("worker", F.expr(f"block % {workers}"))
 
 
-def parallel_sample(rows: DataFrame, quotas: DataFrame, seed: int | str = 0) -> DataFrame:
-    """Samples of all blocks at once. Cells lie within blocks if sectors do, so the blocks do not change the result."""
-    from binstrata.operators.sampler import index_sample
+def blocks_by_file(df: DataFrame) -> DataFrame:
+    """Add `block`, the number of the file a row is read from (by name), for a table as it is stored."""
+    files = df.select(F.col("_metadata.file_path").alias("_f")).distinct()
+    # one row a file
+    numbered = files.select("_f", (F.row_number().over(Window.orderBy("_f")) - 1).alias("block"))
+    return df.select("*", F.col("_metadata.file_path").alias("_f")).join(numbered, "_f").drop("_f")
+
+
+def blocks_by_variable(rows: DataFrame, bins: dict[str, str]) -> DataFrame:
+    """Rows (variable, block, rid, bin): each variable is a block of its own, in every block of positions.
+
+    `bins` maps variables to their columns of bins; `rows` has rid and, if positions are cut as well, block.
+    """
+    block = F.col("block") if "block" in rows.columns else F.lit(0)
+    pairs = F.array(*(F.struct(F.lit(v).alias("variable"), F.col(c).alias("bin")) for v, c in bins.items()))
+    return rows.select(block.alias("block"), "rid", F.inline(pairs)).select("variable", "block", "rid", "bin")
+
+
+def parallel_sample(indices: DataFrame, quotas: DataFrame, sector: Callable[[Column], Column], seed: int | str = 0, **options) -> DataFrame:
+    """Rows (block, bin, sector, rid): each block is sampled from its own index; raw rows are not read.
 
-    return index_sample(rows, quotas, seed)
+    `indices`: rows of `build_block_indices`; `sector` makes sectors of positions. A cell
+    that lies in one block is drawn there alone; since the order depends on seed and
+    position only, the union is the sample of the whole.
+    """
+    return index_sample(positions(indices, ["block", "bin"]).withColumn("sector", sector(F.col("rid"))), quotas, seed, **options)

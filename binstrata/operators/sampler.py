@@ -6,59 +6,77 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from binstrata.functions.expressions import order_key, unit_hash
+from binstrata.functions.expressions import order_key
+from binstrata.operators.index import build_index
 from binstrata.operators.quota import cell_quotas
 
 #: Most cells whose quotas are broadcast; a larger matrix is joined by shuffling.
 MOST_CELLS = 2_000_000
-UNIT = 1 << 30
+#: Keys are placed among so many; rows owed to a cell, on average, from which a threshold pays.
+UNIT, FEW = 1 << 32, 16
 
 
-def with_quota(rows: DataFrame, quotas: DataFrame, cells: int | None = None) -> DataFrame:
-    """Join each row with its cell's quota; cells without a quota fall out.
+def with_quota(rows: DataFrame, quotas: DataFrame, cells: int | None = None, *more: Column) -> DataFrame:
+    """Join each row with its cell's quota (and `more` of its columns); cells without a quota fall out.
 
     Quotas are broadcast only if the number of cells is given and small enough.
     """
-    small = quotas.where("quota > 0").select("bin", "sector", "quota")
+    small = quotas.where("quota > 0").select("bin", "sector", "quota", *more)
     if cells is not None and cells <= MOST_CELLS:
         small = F.broadcast(small)
     return rows.join(small, ["bin", "sector"])
 
 
-def index_sample(rows: DataFrame, quotas: DataFrame, seed: int | str = 0, key: str = "md5", cells: int | None = None, plan: str = "rank", margin: float = 0.25) -> DataFrame:
+def _draw(key: Column, kind: str) -> Column:
+    """A key's place among all keys, as a number below UNIT; it ascends with the key."""
+    return F.conv(F.substring(key, 1, 8), 16, 10).cast("long") if kind == "md5" else F.shiftright(key, 32) + (UNIT >> 1)
+
+
+def index_sample(rows: DataFrame, quotas: DataFrame, seed: int | str = 0, key: str = "md5", cells: int | None = None, plan: str = "threshold", margin: float = 0.25) -> DataFrame:
     """The rows (rid, bin, sector, ...) whose random order within their cell is within the quota.
 
-    `rank` sorts each cell. `threshold` first drops rows whose hash lies so far beyond the
-    cell's rate that they cannot be among the smallest, and sorts what is left; cells that
-    come out short are drawn again in full, so the sample is the same as that of `rank`
-    with the xxhash64 key.
+    `rank` sorts each cell. `threshold` first drops, before anything is shuffled, the rows
+    whose key lies so far beyond the cell's rate that they cannot be among the smallest,
+    and sorts what is left; cells that come out short are drawn again in full. Both give
+    the same sample. `quotas` has the columns bin, sector, ones, quota.
     """
-    joined = with_quota(rows, quotas, cells)
-    order = order_key(F.col("rid"), seed, "md5" if key == "md5" else "xxhash64") if plan == "rank" else unit_hash(F.col("rid"), seed, UNIT)
+    if plan not in ("rank", "threshold"):
+        raise ValueError(f"no such plan: {plan}")
+    limit = ((F.col("quota") * (1 + margin) + 8 * F.sqrt("quota")) / F.col("ones") * UNIT).alias("_limit")
     by_cell = Window.partitionBy("bin", "sector").orderBy("_key", "rid")
-    keyed = joined.withColumn("_key", order)
     pick = lambda df: df.withColumn("_n", F.row_number().over(by_cell)).where("_n <= quota")
+    keyed = with_quota(rows, quotas, cells, limit).withColumn("_key", order_key(F.col("rid"), seed, key))
     if plan == "rank":
-        return pick(keyed).drop("_key", "_n", "quota")
-    if plan != "threshold":
-        raise ValueError(f"no such plan: {plan}")
-    sized = quotas.where("quota > 0").select(F.col("bin").alias("_b"), F.col("sector").alias("_s"), (F.col("quota") / F.col("ones") * (1 + margin) * UNIT + 8 * F.sqrt("quota") / F.col("ones") * UNIT).alias("_limit"))
-    sized = F.broadcast(sized) if cells is not None and cells <= MOST_CELLS else sized
-    low = pick(keyed.join(sized, (F.col("bin") == F.col("_b")) & (F.col("sector") == F.col("_s"))).where("_key < _limit"))
-    short = quotas.where("quota > 0").join(low.groupBy("bin", "sector").count(), ["bin", "sector"], "left").where("coalesce(count, 0) < quota").select("bin", "sector")
+        return pick(keyed).drop("_key", "_n", "quota", "_limit")
+    near = pick(keyed.where((F.col("_limit") >= UNIT) | (_draw(F.col("_key"), key) < F.col("_limit"))))
+    # cells whose rows all pass cannot be short
+    thinned = quotas.where("quota > 0").select("bin", "sector", "quota", limit).where(F.col("_limit") < UNIT)
+    short = thinned.join(near.where(F.col("_limit") < UNIT).groupBy("bin", "sector").count(), ["bin", "sector"], "left").where("coalesce(count, 0) < quota").select("bin", "sector")
     again = pick(keyed.join(short, ["bin", "sector"], "left_semi"))
-    whole = low.join(short, ["bin", "sector"], "left_anti").select(*again.columns)
-    return whole.unionByName(again).drop("_key", "_n", "quota")
+    whole = near.join(short, ["bin", "sector"], "left_anti").select(*again.columns)
+    return whole.unionByName(again).drop("_key", "_n", "quota", "_limit")
 
 
-def sample(rows: DataFrame, matrix: DataFrame, num: int, den: int, seed: int | str = 0, rule: str = "carry_all", **options) -> DataFrame:
-    """Quotas at the rate num/den, then the sample."""
+def sample(rows: DataFrame, matrix: DataFrame, num: int, den: int, seed: int | str = 0, rule: str = "carry_all", n: int | None = None, **options) -> DataFrame:
+    """Quotas at the rate num/den, then the sample.
+
+    If the numbers of rows and cells are known and cells are owed but a few rows each,
+    a threshold would drop hardly any, and cells are ranked as they are.
+    """
+    cells = options.get("cells")
+    if n is not None and cells is not None and "plan" not in options and n * num < FEW * den * cells:
+        options["plan"] = "rank"
     return index_sample(rows, cell_quotas(matrix, num, den, rule, seed), seed, **options)
 
 
+def sampled_bitvectors(picked: DataFrame) -> DataFrame:
+    """Rows (bin, chunk, bits, ones): the sampled bits of each bitvector."""
+    return build_index(picked)
+
+
 def index_sample_from_bits(index: DataFrame, quotas: DataFrame, seed: int | str = 0) -> DataFrame:
     """Rows (bin, sector, rid) drawn from stored bitvectors; raw data are not read.
 

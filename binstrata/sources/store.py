@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,11 +14,15 @@ GROUP = 64
 def shared_folder(spark: SparkSession) -> str:
     """A folder that driver and executors share: the session's `spark.checkpoint.dir`.
 
-    A session without one, as in tests, gets a temporary folder of its own.
+    A session without one whose driver and executors are one process, as in tests, gets a
+    temporary folder of its own.
     """
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="binstrata-"))
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if not folder and not re.fullmatch(r"local(\[[^\]]*\])?", context.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="binstrata-"))
     return context.getCheckpointDir()
 
 

@@ -191,10 +191,10 @@ def five(spark: SparkSession, sf_dir: str, name: str, bins: int, num: int, den:
     high = v.rows.withColumn("bin", F.expr("cast(bin div 10 as int)"))
     samples = {
         "simple": baselines.simple_random(v.rows, num, den, SEED, v.n),
-        "stratified": baselines.stratified(v.rows, "sector", num, den, SEED),
-        "kdtree": baselines.kdtree_sample(v.rows, list(KD[name]), depth, num, den, SEED),
-        "big": sampler.sample(high, count_matrix(high), num, den, SEED),
-        "small": sampler.sample(v.rows, v.matrix, num, den, SEED),
+        "stratified": baselines.stratified(v.rows, "sector", num, den, SEED, n=v.n, count=sectors),
+        "kdtree": baselines.kdtree_sample(v.rows, list(KD[name]), depth, num, den, SEED, n=v.n),
+        "big": sampler.sample(high, count_matrix(high), num, den, SEED, n=v.n, cells=-(-bins // 10) * sectors),
+        "small": sampler.sample(v.rows, v.matrix, num, den, SEED, n=v.n, cells=bins * sectors),
     }
     return v, {m: s.select("rid", "v").persist() for m, s in samples.items()}
 
@@ -222,13 +222,16 @@ def union(parts: dict[str, DataFrame]) -> DataFrame:
     return out
 
 
-def _ks_sql(name: str, bins: int, num: int, den: int) -> str:
+def _ks_select() -> str:
     """Gaps only change at values of the original, which holds every sample."""
-    ctes = five_sql(name, bins, num, den)
     parts = []
     for m in METHODS:
         parts.append(f"SELECT '{m}' AS method, round(max(abs(a / na - b / nb)), 6) AS ks FROM (SELECT v, CAST(sum(c) OVER w AS DOUBLE) AS a, CAST(sum(d) OVER w AS DOUBLE) AS b, CAST(sum(c) OVER () AS DOUBLE) AS na, CAST(sum(d) OVER () AS DOUBLE) AS nb FROM (SELECT v, sum(c) AS c, sum(d) AS d FROM (SELECT v, 1 AS c, 0 AS d FROM rows_ UNION ALL SELECT v, 0, 1 FROM s_{m}) GROUP BY v) WINDOW w AS (ORDER BY v ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW))")
-    return finish(ctes, " UNION ALL ".join(parts))
+    return " UNION ALL ".join(parts)
+
+
+def _ks_sql(name: str, bins: int, num: int, den: int) -> str:
+    return finish(five_sql(name, bins, num, den), _ks_select())
 
 
 def _ks(name: str, bins: int, num: int, den: int):
@@ -244,10 +247,16 @@ query(_ks_sql("drift", 442, 1, 4), "ks_methods_drift")(_ks("drift", 442, 1, 4))
 query(_ks_sql("price", 670, 1, 100), "ks_methods_price")(_ks("price", 670, 1, 100))
 
 
-def _snr_sql(name: str, bins: int, num: int, den: int) -> str:
-    ctes = five_sql(name, bins, num, den) + "mo AS (SELECT CAST(rid * 200 // n AS INTEGER) AS key, CAST(sum(v) AS DOUBLE) / count(*) AS o FROM rows_ GROUP BY 1),\nnn AS (SELECT max(n) AS n FROM rows_),\n"
+MEANS_OF_SECTORS = "mo AS (SELECT CAST(rid * 200 // n AS INTEGER) AS key, CAST(sum(v) AS DOUBLE) / count(*) AS o FROM rows_ GROUP BY 1),\nnn AS (SELECT max(n) AS n FROM rows_),\n"
+
+
+def _snr_select() -> str:
     parts = [f"SELECT '{m}' AS method, round(10 * log10(var_pop(o) / avg((o - s) * (o - s))), 3) AS snr, CAST(count(*) FILTER (WHERE s IS NULL) AS BIGINT) AS empty FROM mo LEFT JOIN (SELECT CAST(rid * 200 // nn.n AS INTEGER) AS key, CAST(sum(v) AS DOUBLE) / count(*) AS s FROM s_{m}, nn GROUP BY 1) USING (key)" for m in METHODS]
-    return finish(ctes, " UNION ALL ".join(parts))
+    return " UNION ALL ".join(parts)
+
+
+def _snr_sql(name: str, bins: int, num: int, den: int) -> str:
+    return finish(five_sql(name, bins, num, den) + MEANS_OF_SECTORS, _snr_select())
 
 
 def _snr(name: str, bins: int, num: int, den: int):
@@ -298,6 +307,31 @@ query(_accuracy_sql("drift", 442, 1, 4), "w3_accuracy_events")(_accuracy("drift"
 query(_accuracy_sql("price", 670, 1, 100), "w4_accuracy_price")(_accuracy("price", 670, 1, 100))
 
 
+RATES = {"25": (1, 4), "12_5": (1, 8), "1": (1, 100), "0_1": (1, 1000)}
+
+
+def _tables_sql(name: str, bins: int, num: int, den: int) -> str:
+    """Both tables of the comparison at one rate: the gap of the distributions and the signal over the noise of sector means."""
+    ctes = five_sql(name, bins, num, den) + MEANS_OF_SECTORS + f"gaps AS ({_ks_select()}),\nsignals AS ({_snr_select()}),\n"
+    return finish(ctes, "SELECT method, ks, snr, empty FROM gaps JOIN signals USING (method)")
+
+
+def _tables(name: str, bins: int, num: int, den: int):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        v, samples = five(spark, sf_dir, name, bins, num, den)
+        whole = metrics.sector_means(v.rows, "v", v.n)
+        gaps = union({m: metrics.ks(v.rows, s, "v").select(F.round("ks", 6).alias("ks")) for m, s in samples.items()})
+        signals = union({m: metrics.snr(metrics.compare(whole, metrics.sector_means(s, "v", v.n))).select(F.round("snr", 3).alias("snr"), "empty") for m, s in samples.items()})
+        return gaps.join(signals, "method")
+
+    return run
+
+
+for _name, _bins in (("drift", 442), ("price", 670)):
+    for _label, (_num, _den) in RATES.items():
+        query(_tables_sql(_name, _bins, _num, _den), f"w5_w6_{_name}_{_label}")(_tables(_name, _bins, _num, _den))
+
+
 # ---- clustering -------------------------------------------------------------
 
 XYZ = ("VX", "VY", "VZ")
@@ -335,15 +369,15 @@ def kmeans_center_distance(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query()
 def w7_center_distances(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Mean distance of centres, four methods at two rates, 10 clusters and 10 iterations."""
+    """Mean distance of centres, four methods at four rates, 10 clusters and 10 iterations."""
     rows, n = triples(spark, sf_dir)
     rows = rows.cache()
     dims = list(XYZ)
     start = kmeans.first_centers(rows, dims, 10, SEED)
     whole = kmeans.lloyd(rows, dims, 10, 10, start)
     out = None
-    for num, den in ((1, 8), (1, 100)):
-        parts = {"simple": baselines.simple_random(rows, num, den, SEED, n), "stratified": baselines.stratified(rows, "sector", num, den, SEED), "kdtree": baselines.kdtree_sample(rows, ["X", "Y", *dims], 7, num, den, SEED), "index": sampler.sample(rows, count_matrix(rows), num, den, SEED)}
+    for num, den in RATES.values():
+        parts = {"simple": baselines.simple_random(rows, num, den, SEED, n), "stratified": baselines.stratified(rows, "sector", num, den, SEED, n=n, count=20), "kdtree": baselines.kdtree_sample(rows, ["X", "Y", *dims], 7, num, den, SEED, n=n), "index": sampler.sample(rows, count_matrix(rows), num, den, SEED)}
         part = union({m: metrics.center_distance(whole, kmeans.lloyd(s.cache(), dims, 10, 10, start), dims) for m, s in parts.items()}).withColumn("den", F.lit(den))
         out = part if out is None else out.unionByName(part)
     return out
@@ -443,7 +477,7 @@ def value_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
     return v.rows.groupBy(interval_bin(F.col("v"), v.bins.lo, v.bins.hi, 200).alias("interval")).agg(F.count(F.lit(1)).alias("rows"))
 
 
-@query()
+@query(finish(variable_sql("val", 442, 1), "SELECT CAST(count(*) * 4096 AS BIGINT) AS bytes, CAST(sum(c) AS BIGINT) AS ones FROM (SELECT bin, rid // 32768 AS chunk, count(*) AS c FROM rows_ GROUP BY 1, 2)"))
 def index_bitmap_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = build_index(variable(spark, sf_dir, "val", 442, 1).rows)
     return rows.agg(F.sum(F.length("bits")).alias("bytes"), F.sum("ones").alias("ones"))

@@ -5,9 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from binstrata.functions.expressions import sector_by_grid
+from binstrata.functions.expressions import sector_by_grid, sector_by_number
 from binstrata.operators import baselines, multires, parallel, quota, sampler, subset
-from binstrata.operators.index import build_index, count_matrix, loaded_sizes
+from binstrata.operators.index import build_index, count_matrix, loaded_sizes, positions
 from binstrata.operators.metrics import joint_error, sector_means
 from binstrata.sources import tables
 from binstrata.workloads.indexing import TRIPLE_SQL, triples
@@ -39,7 +39,7 @@ for _rule in quota.RULES:
 
 def _sample(spark: SparkSession, sf_dir: str, name: str, bins: int, sectors: int, num: int, den: int, group: int = 1, **options) -> DataFrame:
     v = variable(spark, sf_dir, name, bins, sectors, group)
-    return sampler.sample(v.rows, v.matrix, num, den, SEED, cells=v.bins.count * sectors, **options)
+    return sampler.sample(v.rows, v.matrix, num, den, SEED, n=v.n, cells=v.bins.count * sectors, **options)
 
 
 @query(finish(sample_sql("val", 40, 20, 1, 8), "SELECT rid, v, bin, sector FROM picked"))
@@ -76,7 +76,7 @@ def index_sample_grid_sector(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sampler.sample(rows, count_matrix(rows), 1, 8, SEED, cells=800).select("rid", "v", "bin", "sector")
 
 
-@query()
+@query(finish(sample_sql("price", 67, 20, 1, 16), "SELECT rid, v, bin, sector FROM picked"))
 def index_sample_threshold(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _sample(spark, sf_dir, "price", 67, 20, 1, 16, plan="threshold").select("rid", "v", "bin", "sector")
 
@@ -223,8 +223,9 @@ def level_bitset_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(finish(sample_sql("val", 40, 20, 1, 8), "SELECT block, CAST(count(*) AS BIGINT) AS rows FROM (SELECT CAST(rid * 4 // n AS INTEGER) AS block FROM picked) GROUP BY block"))
 def parallel_equals_serial(spark: SparkSession, sf_dir: str) -> DataFrame:
     v = variable(spark, sf_dir, "val", 40, 20)
-    blocks = parallel.plan_blocks(v.rows, v.n, 4, align=False)
-    return parallel.parallel_sample(blocks, quota.cell_quotas(v.matrix, 1, 8, seed=SEED), SEED).groupBy("block").agg(F.count(F.lit(1)).alias("rows"))
+    indices = parallel.build_block_indices(parallel.plan_blocks(v.rows, v.n, 4, align=False))
+    picked = parallel.parallel_sample(indices, quota.cell_quotas(v.matrix, 1, 8, seed=SEED), lambda rid: sector_by_number(rid, v.n, 20), SEED)
+    return picked.groupBy("block").agg(F.count(F.lit(1)).alias("rows"))
 
 
 KEY_SQL = f"md5(concat('{SEED}:', CAST(rid AS VARCHAR)))"
@@ -303,7 +304,7 @@ def sample_sector_means(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sector_means(sampler.sample(v.rows, v.matrix, 1, 8, SEED, cells=800), "v", v.n, 20).select("key", F.round("value", 6).alias("value"))
 
 
-@query()
+@query(finish(variable_sql("price", 670, 1), "SELECT CAST(count(*) AS BIGINT) AS bitmaps, CAST(sum(c) AS BIGINT) AS ones, CAST(count(*) * 4096 AS BIGINT) AS bytes FROM (SELECT bin, rid // 32768 AS chunk, count(*) AS c FROM rows_ GROUP BY 1, 2)"))
 def index_storage(spark: SparkSession, sf_dir: str) -> DataFrame:
     return loaded_sizes(build_index(variable(spark, sf_dir, "price", 670, 1).rows))
 
@@ -326,3 +327,42 @@ def level_predicted(spark: SparkSession, sf_dir: str) -> DataFrame:
 def blocks_assigned(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows, n = base(spark, sf_dir, "val")
     return parallel.assign(parallel.plan_blocks(rows, n, 8, align=False), 3)
+
+
+@query(finish(sample_sql("val", 40, 20, 1, 8), "SELECT bin, CAST(rid // 32768 + 1 AS BIGINT) AS chunk, CAST(count(*) AS BIGINT) AS ones, CAST(sum(rid % 32768) AS BIGINT) AS places FROM picked GROUP BY 1, 2"))
+def sampled_bitvectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The sample as bitvectors of its own, one for each bin; read back bit by bit."""
+    bits = sampler.sampled_bitvectors(_sample(spark, sf_dir, "val", 40, 20, 1, 8))
+    places = positions(bits).groupBy("bin", F.expr("rid div 32768 + 1").alias("chunk")).agg(F.sum(F.expr("rid % 32768")).alias("places"))
+    return bits.select("bin", "chunk", "ones").join(places, ["bin", "chunk"])
+
+
+FIG3 = "SELECT CAST(rid AS BIGINT) AS rid, CAST(32 AS BIGINT) AS n, CAST(CASE WHEN rid * 5 % 8 < 3 THEN 0 ELSE 1 + rid % 3 END AS INTEGER) AS bin, CAST(rid // 8 AS INTEGER) AS sector FROM (SELECT unnest(range(0, 32)) AS rid)"
+
+
+@query(finish(f"rows_ AS ({FIG3}),\nmatrix AS (SELECT bin, sector, CAST(count(*) AS BIGINT) AS ones FROM rows_ GROUP BY bin, sector),\nquotas AS ({carried_sql(1, 2)}),\npicked AS ({picked_sql()}),", "SELECT r.bin, string_agg(CASE WHEN r.bin = o.bin THEN '1' ELSE '0' END, '' ORDER BY o.rid) AS bits, string_agg(CASE WHEN r.bin = o.bin AND o.rid IN (SELECT rid FROM picked) THEN '1' ELSE '0' END, '' ORDER BY o.rid) AS sampled FROM (SELECT DISTINCT bin FROM rows_) r, rows_ o GROUP BY r.bin"))
+def fig3_worked_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """32 records in four sectors, half of the ones of each bitvector and sector; the first bitvector has twelve."""
+    rows = spark.range(32).select(F.col("id").alias("rid"), F.expr("cast(case when id * 5 % 8 < 3 then 0 else 1 + id % 3 end as int)").alias("bin"), F.expr("cast(id div 8 as int)").alias("sector"))
+    picked = sampler.sample(rows, count_matrix(rows), 1, 2, SEED)
+    text = lambda ids: F.array_join(F.transform(F.sequence(F.lit(0), F.lit(31)), lambda i: F.array_contains(ids, i.cast("long")).cast("int").cast("string")), "")
+    of = lambda df, name: df.groupBy("bin").agg(text(F.collect_list("rid")).alias(name))
+    return of(rows, "bits").join(of(picked, "sampled"), "bin")
+
+
+@query(finish(variable_sql("val", 40, 1), "SELECT variable, block, CAST(count(*) AS BIGINT) AS bitvectors, CAST(sum(c) AS BIGINT) AS ones FROM (SELECT 'val' AS variable, CAST(rid * 4 // n AS INTEGER) AS block, bin, count(*) AS c FROM rows_ GROUP BY 1, 2, 3 UNION ALL SELECT 'user', CAST(rid * 4 // n AS INTEGER), CAST(y % 10 AS INTEGER), count(*) FROM rows_ GROUP BY 1, 2, 3) GROUP BY variable, block"))
+def parallel_by_variable(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Variables and blocks of positions at once: an index for each of them, in one job."""
+    v = variable(spark, sf_dir, "val", 40, 1)
+    rows = parallel.plan_blocks(v.rows.withColumn("user", F.expr("cast(y % 10 as int)")), v.n, 4, align=False)
+    indices = build_index(parallel.blocks_by_variable(rows, {"val": "bin", "user": "user"}), by=["variable", "block"])
+    return indices.groupBy("variable", "block", "bin").agg(F.sum("ones").alias("c")).groupBy("variable", "block").agg(F.count(F.lit(1)).alias("bitvectors"), F.sum("c").alias("ones"))
+
+
+@query("SELECT 0 AS block, CAST(count(DISTINCT event_type) AS BIGINT) AS bitvectors, CAST(count(*) AS BIGINT) AS ones FROM events")
+def parallel_by_file(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each file has an index of its own; the given tables are one file each."""
+    rows = parallel.blocks_by_file(tables.read(spark, sf_dir, "events")).select(F.col("event_id").alias("rid"), "event_type", F.col("block").cast("int").alias("block"))
+    codes = rows.withColumn("bin", F.array_position(F.array(*(F.lit(x) for x in ("click", "error", "purchase", "signup", "view"))), F.col("event_type")).cast("int"))
+    indices = parallel.build_block_indices(codes)
+    return indices.groupBy("block", "bin").agg(F.sum("ones").alias("c")).groupBy("block").agg(F.count(F.lit(1)).alias("bitvectors"), F.sum("c").alias("ones"))

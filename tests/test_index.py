@@ -70,8 +70,8 @@ def test_store_data_source_and_freshness(spark, tmp_path):
     store.save_index(built, str(tmp_path / "i"), "v")
     part = store.load_index(spark, str(tmp_path / "i"), "v", bins=[3, 130])
     assert {r.rid for r in index.positions(part).collect()} == {i for i in range(100_000) if i % 300 in (3, 130)}
-    plan = part._jdf.queryExecution().toString()
-    assert "bin_gr" in plan[plan.index("PartitionFilters") :]  # names are cut short in plans
+    scan = part._jdf.queryExecution().executedPlan().collectLeaves().head()
+    assert any("bin_group" in str(x) for x in scan.partitionFilters().mkString("|").split("|"))
     datasource.register(spark)
     via = spark.read.format("binstrata").options(path=str(tmp_path / "i"), variable="v", bins="3,130").load()
     assert via.agg(F.sum("ones")).first()[0] == part.agg(F.sum("ones")).first()[0]

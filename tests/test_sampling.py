@@ -144,39 +144,79 @@ def test_ranged_tree_has_the_same_leaves(spark, rows):
 
 
 def test_plan_of_a_sample(spark):
-    """Rows move once, by cell; quotas are broadcast; nothing runs in Python."""
+    """Rows move once, by cell; quotas are broadcast; nothing runs in Python; a threshold comes before the move."""
     rows = spark.range(1000).select(F.col("id").alias("rid"), (F.col("id") % 3).cast("int").alias("bin"), F.lit(0).alias("sector"))
     quotas = spark.createDataFrame([(0, 0, 333, 5), (1, 0, 333, 5)], "bin int, sector int, ones long, quota long")
-    plan = sampler.index_sample(rows, quotas, cells=3)._jdf.queryExecution().executedPlan().toString()
+    plan = sampler.index_sample(rows, quotas, cells=3, plan="rank")._jdf.queryExecution().executedPlan().toString()
     assert "BroadcastHashJoin" in plan and "Python" not in plan
     assert plan.count("hashpartitioning(bin") == 1 and "SinglePartition" not in plan
+    plan = sampler.index_sample(rows, quotas, cells=3)._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "SinglePartition" not in plan
+    assert rids(sampler.index_sample(rows, quotas, cells=3, plan="rank")) == rids(sampler.index_sample(rows, quotas, cells=3))
+
+
+def test_simple_random_by_counted_keys(spark, rows, monkeypatch):
+    want = rids(baselines.simple_random(rows, 1, 3, 5))
+    monkeypatch.setattr(baselines, "SMALL", 10)
+    assert rids(baselines.simple_random(rows, 1, 3, 5)) == want and len(want) == 1333
+
+
+def test_trees_of_large_nodes_use_ranges(rows, monkeypatch):
+    want = {(r.rid, r.leaf) for r in baselines.kdtree_strata(rows, ["rid", "v"], 4).collect()}
+    monkeypatch.setattr(baselines, "NODE_ROWS", 1200)
+    assert {(r.rid, r.leaf) for r in baselines.kdtree_strata(rows, ["rid", "v"], 4).collect()} == want
+
+
+@pytest.fixture(scope="module")
+def engine(spark, rows, tmp_path_factory):
+    path = str(tmp_path_factory.mktemp("engine"))
+    rows.select("rid", "v", (F.col("rid") % 7).alias("w")).write.parquet(f"{path}/raw")
+    return Engine.build(spark.read.parquet(f"{path}/raw"), "v", 4000, EngineConfig(bins=30, group=5, sectors=10, intervals=20, quantiles=20), f"{path}/index")
 
 
-def test_engine(spark, rows):
-    plain = rows.select("rid", "v")
-    engine = Engine(plain, "v", 4000, EngineConfig(bins=30, group=5, sectors=10, intervals=20, quantiles=20))
+def test_engine(spark, rows, engine):
     low = engine.execute(SampleRequest("v", rate=(1, 8), seed=1))
     high = engine.execute(SampleRequest("v", rate=(1, 8), seed=1, level="high"))
+    assert rids(low) == rids(sampler.sample(rows, count_matrix(rows), 1, 8, 1))
     assert low.count() == high.count() and high.select("bin").distinct().count() <= 6
-    assert engine.execute(SampleRequest("v", where="v > 1000")).count() == rows.where("v > 1000").count()
+    for where in ("v > 1000", "v between 100 and 333 or v in (5, 2000)", "not v < 250"):
+        assert rids(engine.execute(SampleRequest("v", where=where))) == rids(rows.where(where))
+    inside, edge, seen = engine.touched("v between 100 and 333")
+    assert len(edge) == 2 and seen < 6 + 30
+    part = rows.where("v < 500 and rid between 300 and 2222 and rid % 7 between 2 and 4")
+    got = engine.execute(SampleRequest("v", "v < 500", (("rid", 300, 2222), ("w", 2, 4)), (1, 4), seed=3))
+    assert rids(got) <= rids(part) and abs(got.count() - part.count() / 4) <= 1
     rate = engine.choose([(1, 100), (1, 8), (1, 2)], 5.0)
     assert rate is not None and engine.sample_to_target([(1, 100), (1, 8), (1, 2)], 5.0).count() > 0
     assert engine.choose([(1, 100)], 1e-9) is None
-    engine.build_profile()
-    told = engine.predict(1, 8)
     exact = engine.meta.profile["moments"].first()
-    assert told["moments"].first()["mean"] == pytest.approx(exact["mean"], rel=0.02)
-    plain.createOrReplaceTempView("plain")
+    assert engine.predict(1, 8)["moments"].first()["mean"] == pytest.approx(exact["mean"], rel=0.02)
+    rows.select("rid", "v").createOrReplaceTempView("plain")
     got = sample_query(spark, "plain", "v", 4000, "v < 500", (("rid", 0, 1999),), (1, 4), EngineConfig(bins=30, sectors=10))
-    assert abs(got.count() - plain.where("v < 500 and rid < 2000").count() / 4) <= 1
+    assert abs(got.count() - rows.where("v < 500 and rid < 2000").count() / 4) <= 1
 
 
-def test_prediction_reads_no_data(spark, tmp_path):
-    spark.range(500).select(F.col("id").alias("rid"), (F.col("id") % 50).alias("v")).write.parquet(str(tmp_path / "p"))
-    engine = Engine(spark.read.parquet(str(tmp_path / "p")), "v", 500, EngineConfig(bins=10, group=5, sectors=5))
-    for name in ("matrix", "catalog"):
-        getattr(engine.meta, name).write.parquet(str(tmp_path / name))
-        setattr(engine.meta, name, spark.read.parquet(str(tmp_path / name)))
-    for df in engine.predict(1, 4).values():
+def test_prediction_opens_metadata_only_and_requests_touched_bitvectors(spark, engine):
+    again = Engine.load(spark, engine.path, "v")
+    for df in (*again.predict(1, 4).values(), *again.predict(1, 4, level="high").values()):
         files = df.inputFiles()
-        assert files and not any("/p/" in f for f in files)
+        assert files and all("/matrix/" in f or "/catalog/" in f for f in files)
+    bins = engine.meta.bins
+    aligned = f"v between {bins.bounds(2)[0]} and {bins.bounds(6)[1]}"
+    assert again.touched(aligned)[1] == []
+    files = again.chosen(aligned).inputFiles()
+    assert files and all("/bits/" in f for f in files)
+    assert rids(again.execute(SampleRequest("v", where=aligned))) == rids(engine.rows.where(aligned))
+    with pytest.raises(ValueError):
+        again.execute(SampleRequest("v", where="v < 77"))
+
+
+def test_prediction_on_a_subset(rows, engine):
+    """Counts are those of the subset, whichever cells the conditions cut."""
+    for where, span in (("v between 100 and 333", None), (None, (0, 399)), (None, (137, 2950)), (None, (410, 450)), ("v > 1000", (400, 1234)), ("v < 90", (5, 3999)), (None, (3700, 9000))):
+        kept = rows.where(where or "true").where(F.col("rid").between(*span) if span else F.lit(True))
+        want = {tuple(r) for r in kept.groupBy("bin", "sector").count().collect()}
+        assert {tuple(r) for r in engine.subset_matrix(where, span).where("ones > 0").collect()} == want, (where, span)
+    told = engine.predict(1, 4, where="v between 100 and 333", rids=(137, 2950))
+    real = rows.where("v between 100 and 333 and rid between 137 and 2950").agg(F.avg("v")).first()[0]
+    assert told["moments"].first()["mean"] == pytest.approx(real, rel=0.05)

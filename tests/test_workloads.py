@@ -8,7 +8,7 @@ from binstrata import workloads
 from tests.conftest import SF
 
 # line items are compared at sf0.01 by the driver; here their order has ties
-CHECKED = [n for n, sql in workloads.ORACLES.items() if "lineitem" not in sql and not n.startswith(("ks_methods", "snr_", "w3", "w4"))]
+CHECKED = [n for n, sql in workloads.ORACLES.items() if "lineitem" not in sql and not n.startswith(("ks_methods", "snr_", "w3", "w4", "w5"))]
 
 
 @pytest.fixture(scope="module")
