@@ -82,6 +82,11 @@ def compare(original: DataFrame, sample: DataFrame, missing: float | None = None
     return joined.withColumn("abs_diff", F.abs(F.col("original") - F.col("sample")))
 
 
+def qq_pairs(original: DataFrame, sample: DataFrame) -> DataFrame:
+    """Rows (key, original, sample): the points of a Q-Q plot from two lines of as many quantiles."""
+    return original.select("key", F.col("value").alias("original")).join(sample.select("key", F.col("value").alias("sample")), "key")
+
+
 def cfp(diffs: DataFrame, column: str = "abs_diff") -> DataFrame:
     """Cumulative frequency plot: for each difference x the share of differences below x."""
     known = diffs.where(F.col(column).isNotNull())

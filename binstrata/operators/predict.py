@@ -47,6 +47,32 @@ def predict_quantiles(matrix: DataFrame, reps: DataFrame, q: int = 200, column:
     return line(bins.select("rep", "n", F.sum("n").over(run).alias("upto")), q, "rep")
 
 
+def quantile_bounds(matrix: DataFrame, bins: DataFrame, q: int = 200, column: str = "quota") -> DataFrame:
+    """Rows (key, lower, value, upper): each predicted quantile with the ends of the bin that holds it.
+
+    `bins`: rows (bin, lower, upper, rep). Bins do not overlap, so the walk meets the same
+    bin whichever value stands for it, and its ends bound the quantile of the sample.
+    """
+    counts = matrix.groupBy("bin").agg(F.sum(column).cast("long").alias("n"))
+    run = Window.orderBy("bin").rowsBetween(Window.unboundedPreceding, 0)  # one row a bin
+    found = line(counts.select("bin", "n", F.sum("n").over(run).alias("upto")), q, "bin").select("key", F.col("value").cast("int").alias("bin"))
+    return found.join(bins, "bin").select("key", "lower", F.col("rep").alias("value"), "upper")
+
+
+def histogram_bounds(cells: DataFrame, bins: DataFrame, lo: int, hi: int, intervals: int = 200) -> DataFrame:
+    """Rows (key, least, value, most): the share of each interval if bins that it cuts give it nothing, the bin's estimate, or everything.
+
+    `bins`: rows (bin, lower, upper, rep); intervals that no bin reaches are left out.
+    """
+    rows = cells.groupBy("bin").agg(F.sum("sc").alias("sc")).join(bins, "bin")
+    at = lambda c: interval_bin(F.floor(c).cast("long"), lo, hi, intervals)
+    each = rows.select("sc", at("lower").alias("a"), at("upper").alias("b"), at("rep").alias("r")).withColumn("key", F.explode(F.sequence("a", "b")))
+    whole = F.sum(F.when(F.col("a") == F.col("b"), F.col("sc")).otherwise(0.0))
+    sums = each.groupBy("key").agg(whole.alias("least"), F.sum(F.when(F.col("r") == F.col("key"), F.col("sc")).otherwise(0.0)).alias("value"), F.sum("sc").alias("most"))
+    total = rows.agg(F.sum("sc").alias("_all"))
+    return sums.crossJoin(F.broadcast(total)).select("key", *(F.try_divide(F.col(c), F.col("_all")).alias(c) for c in ("least", "value", "most")))  # one row
+
+
 def bounds(cells: DataFrame, bins: DataFrame) -> DataFrame:
     """One row: mean and variance predicted at the bins' lower ends, upper ends and estimates, and sound bounds.
 
@@ -60,10 +86,18 @@ def bounds(cells: DataFrame, bins: DataFrame) -> DataFrame:
     spread = lambda c: F.try_divide(F.sum(F.col("sc") * F.pow(F.col(c) - F.col(f"mean_{c}"), 2)), F.sum("sc")).alias(f"variance_{c}")
     most = F.try_divide(F.sum(F.col("sc") * F.greatest(F.pow(F.col("lower") - F.col("mean_rep"), 2), F.pow(F.col("upper") - F.col("mean_rep"), 2))), F.sum("sc")).alias("variance_most")
     out = wide.agg(*(F.first(f"mean_{c}").alias(f"mean_{c}") for c in ("lower", "rep", "upper")), *map(spread, ("lower", "rep", "upper")), most)
-    # convex in the point, so the least value lies where one more bin end is passed; bins are few
-    points = rows.select(F.explode(F.array("lower", "upper")).alias("at")).distinct()
-    gap = F.greatest(F.lit(0.0), F.col("r.lower") - F.col("at"), F.col("at") - F.col("r.upper"))
-    least = points.crossJoin(rows.alias("r")).groupBy("at").agg(F.try_divide(F.sum(F.col("r.sc") * gap * gap), F.sum("r.sc")).alias("v"), F.sum("r.sc").alias("w"), F.sum(F.col("r.sc") * F.when(gap > 0, 1).otherwise(0)).alias("open"), F.sum(F.col("r.sc") * F.when(F.col("r.lower") > F.col("at"), F.col("r.lower")).when(F.col("r.upper") < F.col("at"), F.col("r.upper")).otherwise(0)).alias("pull"))
+    # convex in the point, so the least value lies where one more bin end is passed; sums of
+    # bins that end before a point and of those that start after it come from sorted ends
+    powers = lambda c: [F.col("sc"), F.col("sc") * F.col(c), F.col("sc") * F.col(c) * F.col(c)]
+    none = [F.lit(0.0)] * 3
+    sides = [F.struct(F.col(c).alias("at"), *(x.cast("double").alias(f"{n}{i}") for n, xs in (("u", powers("upper") if c == "upper" else none), ("l", powers("lower") if c == "lower" else none)) for i, x in enumerate(xs))) for c in ("lower", "upper")]
+    ends = rows.select(F.inline(F.array(*sides))).groupBy("at").agg(*(F.sum(f"{n}{i}").alias(f"{n}{i}") for n in "ul" for i in range(3)))
+    in_order = Window.orderBy("at")  # two rows a bin
+    before, after = in_order.rowsBetween(Window.unboundedPreceding, -1), in_order.rowsBetween(1, Window.unboundedFollowing)
+    passed = [F.coalesce(F.sum(f"u{i}").over(before), F.lit(0.0)) + F.coalesce(F.sum(f"l{i}").over(after), F.lit(0.0)) for i in range(3)]
+    total = rows.agg(F.sum("sc").alias("w"))
+    least = ends.select("at", passed[0].alias("open"), passed[1].alias("pull"), passed[2].alias("square")).crossJoin(F.broadcast(total))  # one row
+    least = least.withColumn("v", F.try_divide(F.greatest(F.lit(0.0), F.col("at") * F.col("at") * F.col("open") - 2 * F.col("at") * F.col("pull") + F.col("square")), F.col("w")))
     # between two ends the function is a parabola whose minimum may be lower: bounded below by v - (slope/2)^2/curvature
     best = least.agg(F.min(F.col("v") - F.try_divide(F.pow(F.abs(F.col("open") * F.col("at") - F.col("pull")), 2), F.col("open") * F.col("w"))).alias("_low"), F.min("v").alias("_v"))
     low = F.greatest(F.lit(0.0), F.least("_v", F.coalesce("_low", F.lit(0.0)))).alias("variance_least")

@@ -5,6 +5,7 @@ from __future__ import annotations
 import uuid
 from dataclasses import asdict, dataclass, field, fields
 
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -72,7 +73,8 @@ class Engine:
         spark, c = rows.sparkSession, config or EngineConfig()
         path = path or f"{store.shared_folder(spark)}/index-{uuid.uuid4().hex}"
         bins = binning.equal_interval_bins(rows, variable, c.bins)
-        binned = rows.withColumn("bin", bins.column(F.col(variable))).withColumn("sector", sector_by_number(F.col("rid"), n, c.sectors))
+        binned = rows.select("rid", variable).withColumn("bin", bins.column(F.col(variable))).withColumn("sector", sector_by_number(F.col("rid"), n, c.sectors))
+        binned = binned.persist(StorageLevel.DISK_ONLY)  # read by each part; what a lost executor held is read anew
         put = lambda df, name: df.write.mode("overwrite").parquet(f"{path}/{variable}/{name}")
         store.save_index(index.build_index(binned.select("rid", "bin")), f"{path}/{variable}/bits", variable)
         put(index.count_matrix(binned, variable), "matrix")
@@ -86,6 +88,7 @@ class Engine:
         put(metrics.moments(binned, variable), "profile_moments")
         facts = {"lo": bins.lo, "hi": bins.hi, "count": bins.count, "n": n, **asdict(c)}
         put(spark.createDataFrame([tuple(facts.values())], ", ".join(f"`{k}` long" for k in facts)), "facts")
+        binned.unpersist()
         return cls.load(spark, path, variable, rows)
 
     @classmethod

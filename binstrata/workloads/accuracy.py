@@ -83,6 +83,27 @@ def predict_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select(*(F.round(c, d).alias(c) for c, d in (("mean_lower", 6), ("mean_rep", 6), ("mean_upper", 6), ("variance_rep", 2), ("variance_most", 2))))
 
 
+B_SQL = cells_sql("val", 442, 20, 1, 8, group=10) + "b AS (SELECT r.*, s.sc FROM reps r JOIN (SELECT bin, sum(sc) AS sc FROM cells GROUP BY bin) s USING (bin)),\n"
+
+
+@query(finish(B_SQL + f"lq AS ({line_sql('(SELECT lower, CAST(sc AS BIGINT) AS c FROM b)', 'lower', 200)}),\nrq AS ({line_sql('(SELECT rep, CAST(sc AS BIGINT) AS c FROM b)', 'rep', 200)}),\nuq AS ({line_sql('(SELECT upper, CAST(sc AS BIGINT) AS c FROM b)', 'upper', 200)}),", "SELECT key, lq.value AS lower, rq.value AS value, uq.value AS upper FROM lq JOIN rq USING (key) JOIN uq USING (key)"))
+def predict_quantile_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    v = variable(spark, sf_dir, "val", 442, 20, 10)
+    return predict.quantile_bounds(quota.cell_quotas(v.matrix, 1, 8, seed=SEED), whole_reps(v.rows))
+
+
+def _interval(c: str) -> str:
+    return f"CAST((CAST(floor({c}) AS BIGINT) - lo) * 200 // (hi - lo + 1) AS INTEGER)"
+
+
+@query(finish(B_SQL + f"e AS (SELECT sc, {_interval('lower')} AS a, {_interval('upper')} AS z, {_interval('rep')} AS r FROM b, span),\nx AS (SELECT sc, a, z, r, CAST(unnest(range(a, z + 1)) AS INTEGER) AS key FROM e),\nw AS (SELECT sum(sc) AS w FROM b),", "SELECT key, round(sum(CASE WHEN a = z THEN sc ELSE 0 END) / max(w), 9) AS least, round(sum(CASE WHEN r = key THEN sc ELSE 0 END) / max(w), 9) AS value, round(sum(sc) / max(w), 9) AS most FROM x, w GROUP BY key"))
+def predict_histogram_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    v = variable(spark, sf_dir, "val", 442, 20, 10)
+    found, reps = cells(v, 1, 8)
+    got = predict.histogram_bounds(found, reps, v.bins.lo, v.bins.hi)
+    return got.select("key", *(F.round(c, 9).alias(c) for c in ("least", "value", "most")))
+
+
 def _error_sql(group: int) -> str:
     return finish(
         cells_sql("drift", 442, 200, 1, 4, group) + "p AS (SELECT sector AS key, sum(sc * rep) / sum(sc) AS predicted FROM cells GROUP BY sector HAVING sum(sc) > 0),\no AS (SELECT sector AS key, CAST(sum(v) AS DOUBLE) / count(*) AS exact FROM rows_ GROUP BY sector),",
@@ -162,7 +183,7 @@ def histogram_diff(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(finish(PICK + f"qo AS ({line_sql('(SELECT v, count(*) AS c FROM rows_ GROUP BY v)', 'v', 200)}),\nqs AS ({line_sql('(SELECT v, count(*) AS c FROM picked GROUP BY v)', 'v', 200)}),", "SELECT key, qo.value AS original, qs.value AS sample FROM qo FULL JOIN qs USING (key)"))
 def quantile_diff(spark: SparkSession, sf_dir: str) -> DataFrame:
     v, s = picked(spark, sf_dir)
-    return metrics.compare(metrics.quantiles(v.rows, "v"), metrics.quantiles(s, "v")).select("key", "original", "sample")
+    return metrics.qq_pairs(metrics.quantiles(v.rows, "v"), metrics.quantiles(s, "v"))
 
 
 @query(finish(PICK, "SELECT CAST(count(*) AS BIGINT) AS n, round(CAST(sum(v) AS DOUBLE) / count(*), 6) AS mean, round(CAST(sum(CAST(v AS HUGEINT) * v) AS DOUBLE) / count(*) - (CAST(sum(v) AS DOUBLE) / count(*)) * (CAST(sum(v) AS DOUBLE) / count(*)), 0) AS variance FROM picked"))

@@ -9,6 +9,7 @@ from binstrata.functions.expressions import sector_by_grid, sector_by_number
 from binstrata.operators import baselines, multires, parallel, quota, sampler, subset
 from binstrata.operators.index import build_index, count_matrix, loaded_sizes, positions
 from binstrata.operators.metrics import joint_error, sector_means
+from binstrata.plans.engine import Engine, EngineConfig, SampleRequest
 from binstrata.sources import tables
 from binstrata.workloads.indexing import TRIPLE_SQL, triples
 from binstrata.workloads.registry import SEED, base, base_sql, carried_sql, finish, picked_sql, query, sample_sql, variable, variable_sql
@@ -120,21 +121,56 @@ def _subset_sql(condition: str, num: int, den: int) -> str:
 VALUE, SPACE = "v BETWEEN 2000000 AND 3500000", "rid BETWEEN 1000 AND 20000"
 
 
+STORED: dict[tuple[str, str], Engine] = {}
+
+
+def stored(spark: SparkSession, sf_dir: str) -> Engine:
+    """The particle variable's index on disk, built once in a session and opened by all queries on subsets."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in STORED:
+        rows, n = base(spark, sf_dir, "price")
+        STORED.clear()
+        STORED[key] = Engine.build(rows.select("rid", "v"), "v", n, EngineConfig(bins=67, group=10, sectors=20))
+    return STORED[key]
+
+
 @query(finish(_subset_sql(VALUE, 1, 4), "SELECT rid, v FROM picked"))
 def subset_value(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return subset.sample_subset(variable(spark, sf_dir, "price", 67, 20).rows, 1, 4, VALUE, seed=SEED).select("rid", "v")
+    """Only touched bitvectors are loaded; raw values are read for edge bins and for the result."""
+    return stored(spark, sf_dir).execute(SampleRequest("v", VALUE, rate=(1, 4), seed=SEED)).select("rid", "v")
 
 
 @query(finish(_subset_sql(SPACE, 1, 4), "SELECT rid, v FROM picked"))
 def subset_space(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return subset.sample_subset(variable(spark, sf_dir, "price", 67, 20).rows, 1, 4, within={"rid": (1000, 20000)}, seed=SEED).select("rid", "v")
+    return stored(spark, sf_dir).execute(SampleRequest("v", None, (("rid", 1000, 20000),), (1, 4), seed=SEED)).select("rid", "v")
 
 
 @query(finish(_subset_sql(f"{VALUE} AND {SPACE}", 1, 4), "SELECT rid, v FROM picked"))
 def subset_both(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return stored(spark, sf_dir).execute(SampleRequest("v", VALUE, (("rid", 1000, 20000),), (1, 4), seed=SEED)).select("rid", "v")
+
+
+@query(finish(_subset_sql(f"{VALUE} AND {SPACE}", 1, 4), "SELECT rid, v FROM picked"))
+def subset_from_raw_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same without an index: conditions that reach the scan."""
     return subset.sample_subset(variable(spark, sf_dir, "price", 67, 20).rows, 1, 4, VALUE, {"rid": (1000, 20000)}, SEED).select("rid", "v")
 
 
+@query(finish(_subset_sql(f"{VALUE} AND {SPACE}", 1, 4) + "reps AS (SELECT bin, CAST(sum(v) AS DOUBLE) / count(*) AS rep FROM rows_ GROUP BY bin),", "SELECT CAST(sum(quota) AS DOUBLE) AS sc, round(sum(quota * rep) / sum(quota), 2) AS mean FROM quotas JOIN reps USING (bin)"))
+def predict_subset(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The mean of a sample of a subset before it is drawn: whole cells from the stored matrix, cut cells counted again."""
+    told = stored(spark, sf_dir).predict(1, 4, seed=SEED, where=VALUE, rids=(1000, 20000))["moments"]
+    return told.select("sc", F.round("mean", 2).alias("mean"))
+
+
+@query(finish(variable_sql("price", 67, 20), "SELECT CAST(max(n) AS BIGINT) AS n, round(CAST(sum(v) AS DOUBLE) / count(*), 4) AS mean, CAST((SELECT count(*) FROM matrix) AS BIGINT) AS cells, CAST(count(DISTINCT bin) AS BIGINT) AS bins FROM rows_"))
+def stored_metadata(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the catalog, the matrix and the profile on disk say of the variable."""
+    meta = stored(spark, sf_dir).meta
+    counts = meta.matrix.agg(F.sum("ones").alias("n"), F.count(F.lit(1)).alias("cells"))
+    return counts.crossJoin(meta.profile["moments"].select(F.round("mean", 4).alias("mean"))).crossJoin(meta.catalog.agg(F.count(F.lit(1)).alias("bins"))).select("n", "mean", "cells", "bins")  # one row each
+
+
 MIXED = "v < 500000 OR v IN (1234567, 90100) OR NOT (v <= 10000000)"
 
 
@@ -146,8 +182,7 @@ def subset_no_sampling(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(finish(base_sql("price"), f"SELECT rid FROM base WHERE ({MIXED}) AND {SPACE}"))
 def subset_edge_recheck(spark: SparkSession, sf_dir: str) -> DataFrame:
     """From the index, with raw values read for edge bins only."""
-    v = variable(spark, sf_dir, "price", 67, 1)
-    return subset.subset_from_index(build_index(v.rows), v.rows, "v", v.bins, MIXED, (1000, 20000)).select("rid")
+    return stored(spark, sf_dir).chosen(MIXED, {"rid": (1000, 20000)}).select("rid")
 
 
 @query(finish(variable_sql("price", 67, 1), f"SELECT CAST(count(DISTINCT bin) AS BIGINT) AS bins, CAST(count(DISTINCT (bin, rid // 32768)) AS BIGINT) AS bitmaps FROM rows_ WHERE bin IN (SELECT DISTINCT CAST((x - lo) * 67 // (hi - lo + 1) AS INTEGER) FROM span, (SELECT unnest(range(2000000, 3500001, 500)) AS x))"))
