@@ -220,9 +220,14 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
     could belong to is in both, so that classes keep no pair apart. Fingerprints of few
     shingles say little: pairs with a set of up to SHORT meet under the least hashes of
     either set, of which they have one in common if they are alike.
-    In a key each text is first compared with the least one; then, where a key still holds
-    texts of several groups, all its pairs across groups are compared as well, so that a
-    group of copies costs little and no pair of a key that could join two groups is left out.
+
+    A text most of whose shingles no other text holds has no partner and is not searched:
+    a few least hashes of each set tell. In a key each text is first compared with the
+    least one. Where a key still holds texts of several groups, all of these texts are
+    searched once more, among themselves and by their least hashes, so no two of them that
+    are alike are left apart. What a text shares with any of them bounds what it shares
+    with one, and pairs that bits or bounds rule out never leave the join: a group of
+    copies costs little, and a crowd that shares a passage is not written pair by pair.
 
     With `exact`, sets of any size meet under their least hashes, of which each two that
     are alike share one: no pair is missed, at the price of a key for each fifth shingle.
@@ -316,19 +321,21 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
     first = cut(linked(met.where((F.col("node") != F.col("u")) & near("probe", "other")).select("u", F.col("node").alias("v")).distinct()))
     rooted = components(first)
     ends = [f("root").over(mates).alias(n) for f, n in ((F.min, "r"), (F.max, "s"))]
-    grouped = met.where("n > 2").join(rooted, "node", "left").select("key", "node", "u", F.coalesce("root", "node").alias("root"))
-    open_ = cut(grouped.select("*", *ends).where("r != s").select("key", "node", "u", "root"))
+    grouped = met.where("n > 2").join(rooted, "node", "left").select("key", "node", F.coalesce("root", "node").alias("root"))
+    open_ = cut(grouped.select("*", *ends).where("r != s").select("node").distinct())
     if not open_.isEmpty():
         # what a text shares with all others of such keys bounds what it shares with any one
-        sets = sets_of(open_.select("node").distinct())
-        shares = sets.join(alone(sets, "set"), "node", "left").select("node", F.size("set").alias("size"), (F.size("set") - F.coalesce("alone", F.lit(0))).alias("shared"))
-        shares = shares.where(F.col("shared") >= similarity * F.col("size") - 1e-9).join(nodes.select("node", "fps"), "node")
-        still = cut(open_.join(shares, "node"))
-        one = still.select("key", F.col("node").alias("x"), "u", F.col("root").alias("rx"), F.col("fps").alias("fx"), F.col("size").alias("nx"), F.col("shared").alias("sx"))
-        two = still.select(F.col("key").alias("ky"), F.col("node").alias("y"), F.col("root").alias("ry"), F.col("fps").alias("fy"), F.col("size").alias("ny"), F.col("shared").alias("sy"))
-        across = (F.col("key") == F.col("ky")) & (F.col("x") < F.col("y")) & (F.col("rx") != F.col("ry")) & (F.col("x") != F.col("u"))
+        sets = sets_of(open_)
+        shares = sets.join(alone(sets, "set"), "node", "left").select("node", F.size("set").alias("n"), (F.size("set") - F.coalesce("alone", F.lit(0))).alias("shared"), "set")
+        left = shares.where(F.col("shared") >= similarity * F.col("n") - 1e-9).join(nodes.select("node", "fps"), "node").join(rooted, "node", "left").withColumn("root", F.coalesce("root", "node"))
+        # each two that are alike have one of their least hashes in common
+        some = F.slice("set", F.lit(1), (F.col("n") - F.ceil(similarity * F.col("n") - 1e-9) + 1).cast("int"))
+        spelled = cut(left.select("node", "root", "fps", "n", "shared", F.explode(some).alias("h")))
+        one, two = (spelled.select(F.col("h").alias(f"h{i}"), F.col("node").alias(i), F.col("root").alias(f"r{i}"), F.col("fps").alias(f"f{i}"), F.col("n").alias(f"n{i}"), F.col("shared").alias(f"s{i}")) for i in "xy")
+        like_size = (F.col("nx") >= similarity * F.col("ny") - 1e-9) & (F.col("ny") >= similarity * F.col("nx") - 1e-9)
         enough = F.least("sx", "sy") * (1 + similarity) >= similarity * (F.col("nx") + F.col("ny")) - 1e-9
-        more = one.join(two, across & enough & within("fx", "fy", "nx")).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
+        across = (F.col("hx") == F.col("hy")) & (F.col("x") < F.col("y")) & (F.col("rx") != F.col("ry"))
+        more = one.join(two, across & like_size & enough & within("fx", "fy", "nx")).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
         rooted = components(first.unionByName(linked(more)))
     classes = cut(nodes.join(rooted.withColumnRenamed("node", "member"), F.col("node") == F.col("member"), "left").select("node", "low", F.coalesce("root", "node").alias("root")))
     named = cut(classes.join(_least(classes), "root").select("node", "component_id"))
