@@ -223,9 +223,8 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
     A text most of whose shingles no other text holds has no partner and is not searched:
     a few least hashes of each set tell. In a key each text is first compared with the
-    least one. Where a key still holds texts of several groups, all of these texts are
-    searched once more, among themselves and by their least hashes, so no two of them that
-    are alike are left apart. What a text shares with any of them bounds what it shares
+    least one. Texts of keys with more than two are searched once more, among themselves
+    and by their least hashes, so no two of them that are alike are left apart. What a text shares with any of them bounds what it shares
     with one, and pairs that bits or bounds rule out never leave the join: a group of
     copies costs little, and a crowd that shares a passage is not written pair by pair.
 
@@ -320,11 +319,9 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
     first = cut(linked(met.where((F.col("node") != F.col("u")) & near("probe", "other")).select("u", F.col("node").alias("v")).distinct()))
     rooted = components(first)
-    ends = [f("root").over(mates).alias(n) for f, n in ((F.min, "r"), (F.max, "s"))]
-    grouped = met.where("n > 2").join(rooted, "node", "left").select("key", "node", F.coalesce("root", "node").alias("root"))
-    open_ = cut(grouped.select("*", *ends).where("r != s").select("node").distinct())
+    open_ = cut(met.where("n > 2").select("node").distinct())
     if not open_.isEmpty():
-        # what a text shares with all others of such keys bounds what it shares with any one
+        # roots are met by node only: rows of keys are many. What a text shares with all others of such keys bounds what it shares with any one
         sets = sets_of(open_)
         shares = sets.join(alone(sets, "set"), "node", "left").select("node", F.size("set").alias("n"), (F.size("set") - F.coalesce("alone", F.lit(0))).alias("shared"), "set")
         left = shares.where(F.col("shared") >= similarity * F.col("n") - 1e-9).join(nodes.select("node", "fps"), "node").join(rooted, "node", "left").withColumn("root", F.coalesce("root", "node"))
