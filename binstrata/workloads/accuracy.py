@@ -328,7 +328,7 @@ query(_accuracy_sql("drift", 442, 1, 4), "w3_accuracy_events")(_accuracy("drift"
 query(_accuracy_sql("price", 670, 1, 100), "w4_accuracy_price")(_accuracy("price", 670, 1, 100))
 
 
-RATES = {"25": (1, 4), "12_5": (1, 8), "1": (1, 100), "0_1": (1, 1000)}
+PUBLISHED = {"25": (1, 4), "12_5": (1, 8), "1": (1, 100), "0_1": (1, 1000)}
 
 
 def _tables_sql(name: str, bins: int, num: int, den: int) -> str:
@@ -349,7 +349,7 @@ def _tables(name: str, bins: int, num: int, den: int):
 
 
 for _name, _bins in (("drift", 442), ("price", 670)):
-    for _label, (_num, _den) in RATES.items():
+    for _label, (_num, _den) in PUBLISHED.items():
         query(_tables_sql(_name, _bins, _num, _den), f"w5_w6_{_name}_{_label}")(_tables(_name, _bins, _num, _den))
 
 
@@ -397,7 +397,7 @@ def w7_center_distances(spark: SparkSession, sf_dir: str) -> DataFrame:
     start = kmeans.first_centers(rows, dims, 10, SEED)
     whole = kmeans.lloyd(rows, dims, 10, 10, start)
     out = None
-    for num, den in RATES.values():
+    for num, den in PUBLISHED.values():
         parts = {"simple": baselines.simple_random(rows, num, den, SEED, n), "stratified": baselines.stratified(rows, "sector", num, den, SEED, n=n, count=20), "kdtree": baselines.kdtree_sample(rows, ["X", "Y", *dims], 7, num, den, SEED, n=n), "index": sampler.sample(rows, count_matrix(rows), num, den, SEED)}
         part = union({m: metrics.center_distance(whole, kmeans.lloyd(s.cache(), dims, 10, 10, start), dims) for m, s in parts.items()}).withColumn("den", F.lit(den))
         out = part if out is None else out.unionByName(part)
