@@ -28,6 +28,8 @@ BUCKETS = 1 << 16
 #: Numbers that are no digits (fractions, numerals of scripts) count as word characters in `re`; they are no letters.
 NUMBERS = "".join(c for c in map(chr, range(0x80, 0x110000)) if c.isalnum() and not c.isalpha() and not c.isdecimal())
 WORD = re.compile(rf"[^\W\d_{NUMBERS}]+")
+#: The same for texts without such numbers, and much faster.
+PLAIN_WORD = re.compile(r"[^\W\d_]+")
 WORDS_KEPT = 500_000
 WORDS_COUNTED = 500_000
 #: Words whose scores are held at once; a longer text is taken alone.
@@ -72,7 +74,10 @@ def script(word: str) -> str:
 
 
 def words_of(text: str) -> list[str]:
-    return [w.lower() for w in WORD.findall(text)]
+    found = PLAIN_WORD.findall(text)
+    if not text.isascii() and found and not "".join(found).isalpha():
+        found = WORD.findall(text)
+    return [w.lower() for w in found]
 
 
 class Buckets(dict):
