@@ -34,6 +34,8 @@ SHORT, STEPS = 64, 8
 #: Least hashes of a set that say whether others hold them too, and the share of them that a set with a partner has in common with some:
 #: 0.8 of its shingles, of which a partner a quarter larger has 0.8 among its own least, less four standard deviations.
 SKETCH, SEEN = 32, 0.3
+#: Buckets that the hashes of crowded texts are counted in, a power of two; the counts are all that the driver sees of them.
+BUCKETS = 1 << 16
 
 
 def shingle_hashes(text: str | None, words: int, seed: int) -> np.ndarray:
@@ -204,6 +206,31 @@ def least_hashes(hashes: np.ndarray, similarity: float) -> np.ndarray:
     return hashes[: len(hashes) - int(np.ceil(similarity * len(hashes) - 1e-9)) + 1]
 
 
+def rarity(sets: DataFrame) -> np.ndarray:
+    """The rank of each bucket of hashes by how many hashes of all sets fall into it; BUCKETS numbers whatever the input."""
+    counts = np.zeros(BUCKETS, dtype=np.int64)
+    bucket = F.col("h").bitwiseAND(F.lit(BUCKETS - 1).cast("long")).alias("bucket")
+    for row in sets.select(F.explode("set").alias("h")).groupBy(bucket).count().toLocalIterator():
+        counts[row["bucket"]] = row["count"]
+    ranks = np.empty(BUCKETS, dtype=np.uint32)
+    ranks[np.argsort(counts, kind="stable")] = np.arange(BUCKETS, dtype=np.uint32)
+    return ranks
+
+
+def leading(hashes: np.ndarray, own: np.ndarray, ranks: np.ndarray, similarity: float) -> tuple[int, np.ndarray]:
+    """How many hashes of a set other sets hold too, and the rarest of them: any set so alike shares one.
+
+    `own` are those that no other holds. Sets order their hashes alike, by the rank of the
+    bucket and the hash; the first one that two alike sets share has all others they share
+    behind it, so it is among the first of either.
+    """
+    rest = np.setdiff1d(hashes, own, assume_unique=True)
+    most = len(rest) - int(np.ceil(similarity * len(hashes) - 1e-9)) + 1
+    if not len(rest) or most < 1:
+        return len(rest), rest[:0]
+    return len(rest), rest[np.lexsort((rest, ranks[rest & (BUCKETS - 1)]))[:most]]
+
+
 def apart(one: str, other: str) -> Column:
     """Differing bits of two arrays of fingerprints."""
     return F.aggregate(F.zip_with(one, other, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
@@ -220,9 +247,11 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
     could belong to is in both, so that classes keep no pair apart. Fingerprints of few
     shingles say little: pairs with a set of up to SHORT meet under the least hashes of
     either set, of which they have one in common if they are alike.
-    In a key each text is first compared with the least one; then, where a key still holds
-    texts of several groups, all its pairs across groups are compared as well, so that a
-    group of copies costs little and no pair of a key that could join two groups is left out.
+    In a key each text is first compared with the least one. Texts of keys with more than
+    two are then searched once more among themselves, without loss: each two that are alike
+    share one of the rarest hashes of either set that other such texts hold too. They meet
+    under these, across groups only, and where the hashes from there on suffice; so a group
+    of copies costs little, and a crowd that shares a passage does not meet under it.
 
     With `exact`, sets of any size meet under their least hashes, of which each two that
     are alike share one: no pair is missed, at the price of a key for each fifth shingle.
@@ -272,13 +301,13 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
                     yield pa.record_batch([pa.array(full), pa.array(node[long][used]), pa.array(probe[used])], names=["key", "node", "probe"])
 
     def alone(sets: DataFrame, column: str) -> DataFrame:
-        """Rows (node, alone): how many hashes of a node's array no other node's has; nodes without such are left out."""
+        """Rows (node, h): the hashes of a node's array that no other node's has."""
         held = sets.select("node", F.explode(column).alias("h")).groupBy("h").agg(F.count(F.lit(1)).alias("n"), F.min("node").alias("node"))
-        return held.where("n = 1").groupBy("node").agg(F.count(F.lit(1)).alias("alone"))
+        return held.where("n = 1").select("node", "h")
 
     searched = nodes.select("node", "fps", "size", "few")
     if not exact:
-        single = alone(nodes.select("node", "sketch"), "sketch").withColumnRenamed("node", "single")
+        single = alone(nodes.select("node", "sketch"), "sketch").groupBy(F.col("node").alias("single")).agg(F.count(F.lit(1)).alias("alone"))
         common = F.size("sketch") - F.coalesce("alone", F.lit(0)) >= SEEN * F.size("sketch")
         searched = cut(nodes.join(single, F.col("node") == F.col("single"), "left").where(common).select("node", "fps", "size", "few"))
 
@@ -286,8 +315,9 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
     keyed = searched.mapInArrow(spread, "key long, node long, probe long")
     mates = Window.partitionBy("key")
     met = keyed.withColumn("n", F.count(F.lit(1)).over(mates)).withColumn("least", F.min(F.struct("node", "probe")).over(mates)).select("key", "node", "probe", "n", F.col("least.node").alias("u"), F.col("least.probe").alias("other"))
-    # of two texts in a key the pair is all there is to know; keys of one text are done with
-    met = cut(met.where(F.when(F.col("n") > 2, True).otherwise((F.col("node") != F.col("u")) & near("probe", "other"))))
+    # of two texts in a key the pair is all there is to know; keys of one text are done with; a text meets the same least one under many keys
+    met = met.where(F.when(F.col("n") > 2, True).otherwise((F.col("node") != F.col("u")) & near("probe", "other")))
+    met = cut(met.groupBy("node", "u").agg(F.max(near("probe", "other")).alias("close"), F.max(F.col("n") > 2).alias("crowded")))
 
     def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches):
@@ -313,22 +343,32 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
         both = F.size(F.array_intersect("su", "sv"))
         return close.join(a, "u").join(b, "v").where(both >= similarity * (F.size("su") + F.size("sv") - both) - 1e-9).select("u", "v")
 
-    first = cut(linked(met.where((F.col("node") != F.col("u")) & near("probe", "other")).select("u", F.col("node").alias("v")).distinct()))
+    def spell(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in slices(batches):
+            sets, own = ([x.values.to_numpy() for x in part.column(i)] for i in (2, 3))
+            found = [leading(hashes, mine, ranks, similarity) for hashes, mine in zip(sets, own, strict=True)]
+            times = [len(hashes) for _, hashes in found]
+            row = np.repeat(np.arange(part.num_rows), times)
+            shared, size = np.array([n for n, _ in found], dtype=np.int64), np.array([len(hashes) for hashes in sets], dtype=np.int64)
+            behind = [n - np.arange(1, k + 1) for (n, _), k in zip(found, times, strict=True)]
+            columns = [np.concatenate([h for _, h in found]), part.column(0).to_numpy()[row], part.column(1).to_numpy()[row], size[row], np.concatenate(behind)]
+            yield pa.record_batch([pa.array(c.astype(np.int64)) for c in columns], names=["h", "node", "root", "size", "behind"])
+
+    first = cut(linked(met.where("node != u and close").select("u", F.col("node").alias("v"))))
     rooted = components(first)
-    ends = [f("root").over(mates).alias(n) for f, n in ((F.min, "r"), (F.max, "s"))]
-    grouped = met.where("n > 2").join(rooted, "node", "left").select("key", "node", "u", F.coalesce("root", "node").alias("root"))
-    open_ = cut(grouped.select("*", *ends).where("r != s").select("key", "node", "u", "root"))
-    if not open_.isEmpty():
-        # what a text shares with all others of such keys bounds what it shares with any one
-        sets = sets_of(open_.select("node").distinct())
-        shares = sets.join(alone(sets, "set"), "node", "left").select("node", F.size("set").alias("size"), (F.size("set") - F.coalesce("alone", F.lit(0))).alias("shared"))
-        shares = shares.where(F.col("shared") >= similarity * F.col("size") - 1e-9).join(nodes.select("node", "fps"), "node")
-        still = cut(open_.join(shares, "node"))
-        one = still.select("key", F.col("node").alias("x"), "u", F.col("root").alias("rx"), F.col("fps").alias("fx"), F.col("size").alias("nx"), F.col("shared").alias("sx"))
-        two = still.select(F.col("key").alias("ky"), F.col("node").alias("y"), F.col("root").alias("ry"), F.col("fps").alias("fy"), F.col("size").alias("ny"), F.col("shared").alias("sy"))
-        across = (F.col("key") == F.col("ky")) & (F.col("x") < F.col("y")) & (F.col("rx") != F.col("ry")) & (F.col("x") != F.col("u"))
-        enough = F.least("sx", "sy") * (1 + similarity) >= similarity * (F.col("nx") + F.col("ny")) - 1e-9
-        more = one.join(two, across & enough & within("fx", "fy", "nx")).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
+    crowded = cut(met.where("crowded").select("node").distinct())
+    if not crowded.isEmpty():
+        sets = sets_of(crowded)
+        ranks = rarity(sets)
+        own = alone(sets, "set").groupBy("node").agg(F.collect_list("h").alias("own"))
+        spelled = sets.join(own, "node", "left").join(rooted, "node", "left").select("node", F.coalesce("root", "node"), "set", F.coalesce("own", F.array().cast("array<long>")))
+        spelled = cut(spelled.mapInArrow(spell, "h long, node long, root long, size long, behind long"))
+        mixed = cut(spelled.groupBy("h").agg(F.min("root").alias("r"), F.max("root").alias("s")).where("r != s").select("h"))
+        spelled = cut(spelled.join(mixed, "h"))
+        one, two = (spelled.select(F.col("h").alias(f"h{i}"), F.col("node").alias(i), F.col("root").alias(f"r{i}"), F.col("size").alias(f"n{i}"), F.col("behind").alias(f"b{i}")) for i in "xy")
+        across = (F.col("hx") == F.col("hy")) & (F.col("x") < F.col("y")) & (F.col("rx") != F.col("ry"))
+        enough = (F.least("bx", "by") + 1) * (1 + similarity) >= similarity * (F.col("nx") + F.col("ny")) - 1e-9
+        more = one.join(two, across & enough).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
         rooted = components(first.unionByName(linked(more)))
     classes = cut(nodes.join(rooted.withColumnRenamed("node", "member"), F.col("node") == F.col("member"), "left").select("node", "low", F.coalesce("root", "node").alias("root")))
     named = cut(classes.join(_least(classes), "root").select("node", "component_id"))

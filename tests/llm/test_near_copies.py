@@ -71,3 +71,29 @@ def test_pairs_of_unlike_size_and_short_texts_are_found(spark):
     short = sum(len(t.split()) <= 68 for t in texts[::2])
     assert got[: 2 * short] == want[: 2 * short]
     assert sum(a != b for a, b in zip(got, want, strict=True)) <= 8
+
+
+def test_crowds_are_searched_without_loss(spark):
+    """Texts that share a passage, changed here and there by each: all pairs across groups are found."""
+    rng = np.random.default_rng(7)
+    passage, texts = [f"p{i}" for i in range(200)], []
+    for i in range(240):
+        body = list(passage)
+        for at in rng.choice(200, size=int(rng.integers(1, 8)), replace=False):
+            body[at] = f"c{i}x{at}"
+        texts.append(" ".join(body))
+    assert 1 < len(set(classes(texts))) < 200
+    assert found(spark, texts) == classes(texts)
+
+
+def test_alike_sets_share_a_leading_hash():
+    rng = np.random.default_rng(8)
+    ranks = rng.permutation(simhash.BUCKETS).astype(np.uint32)
+    for _ in range(300):
+        both = rng.integers(-(1 << 62), 1 << 62, size=int(rng.integers(1, 90)))
+        mine, yours = (rng.integers(-(1 << 62), 1 << 62, size=int(rng.integers(0, len(both) // 6 + 1))) for _ in range(2))
+        x, y = np.unique(np.concatenate([both, mine])), np.unique(np.concatenate([both, yours]))
+        if len(np.intersect1d(x, y)) < 0.8 * len(np.union1d(x, y)):
+            continue
+        (_, a), (_, b) = simhash.leading(x, mine, ranks, 0.8), simhash.leading(y, yours[:0], ranks, 0.8)
+        assert set(a.tolist()) & set(b.tolist())
