@@ -220,3 +220,31 @@ def test_prediction_on_a_subset(rows, engine):
     told = engine.predict(1, 4, where="v between 100 and 333", rids=(137, 2950))
     real = rows.where("v between 100 and 333 and rid between 137 and 2950").agg(F.avg("v")).first()[0]
     assert told["moments"].first()["mean"] == pytest.approx(real, rel=0.05)
+
+
+def test_marks_are_the_index_sample(spark, rows):
+    """Cells are cut where their quotas end, without moving rows that are surely in or out; short cells are ranked in full."""
+    matrix = count_matrix(rows)
+    for num, den in ((1, 4), (1, 100)):
+        quotas = quota.cell_quotas(matrix, num, den, seed=5)
+        want = rids(sampler.index_sample(rows, quotas, 5))
+        ends = sampler.cell_ends(rows, quotas, 5, 500)
+        assert rids(sampler.with_mark(rows, ends, "taken", 5, 500).where("taken")) == want
+    one = rows.withColumns({"bin": F.lit(0), "sector": F.lit(0)})
+    quotas = spark.createDataFrame([(0, 0, 4000, 1333)], "bin int, sector int, ones long, quota long")
+    far = quotas.withColumn("ones", F.lit(400_000).cast("long"))  # looked for in a wrong place
+    for q in (quotas, far):
+        assert rids(sampler.with_mark(one, sampler.cell_ends(one, q, 5, 1), "taken", 5, 1).where("taken")) == rids(baselines.simple_random(rows, 1, 3, 5))
+
+
+def test_tree_is_cut_without_moving_rows(rows, monkeypatch):
+    """Medians among ties, nulls and negative values; nothing is ranked but a few rows."""
+    odd = rows.select("rid", F.when(F.col("rid") % 5 > 0, F.col("v") % 3 - 1).alias("v"), "sector")
+    for df, dims, depth in ((rows, ["v", "sector"], 5), (odd, ["v", "sector"], 5), (odd.where("rid < 9"), ["v", "sector"], 5), (rows.where("rid < 0"), ["v"], 2)):
+        want = {(r.rid, r.leaf) for r in baselines.kdtree_strata(df, dims, depth).collect()}
+        monkeypatch.setattr(baselines, "RANKED", 10)
+        monkeypatch.setattr(baselines, "SLOTS", 64)
+        got = baselines.kdtree_strata_ranged(df, dims, depth, ranges=4)
+        assert {(r.rid, r.leaf) for r in got.collect()} == want
+        assert "hashpartitioning(leaf" not in got._jdf.queryExecution().executedPlan().toString()
+        monkeypatch.undo()
