@@ -33,3 +33,8 @@ def test_query_equals_sql(spark, con, name):
 def test_contract(spark):
     assert contract.entry(spark).count() > 0
     assert set(contract.oracle_sql()) <= set(contract.queries())
+
+
+@pytest.mark.parametrize("name", ["fig2_low_index", "fig2_high_index", "fig3_worked_sample"])
+def test_figures_are_of_a_given_table(spark, name):
+    assert [f.split("/")[-1] for f in workloads.QUERIES[name](spark, SF).inputFiles()] == ["events.parquet"]
