@@ -38,3 +38,14 @@ def test_contract(spark):
 @pytest.mark.parametrize("name", ["fig2_low_index", "fig2_high_index", "fig3_worked_sample"])
 def test_figures_are_of_a_given_table(spark, name):
     assert [f.split("/")[-1] for f in workloads.QUERIES[name](spark, SF).inputFiles()] == ["events.parquet"]
+
+
+def test_means_are_rounded_as_in_sql(spark, con):
+    """Halves in the ninth digit: 687 of the first 10,000 such means went the other way."""
+    from pyspark.sql import functions as F
+
+    from binstrata.workloads.accuracy import rounded
+
+    halves = [18, 174, 354, 630, 642, 654]
+    got = [r.x for r in spark.createDataFrame([(k,) for k in halves], "k long").select(rounded(F.col("k") / F.lit(1.2e9), 8).alias("x")).collect()]
+    assert got == [con.execute(f"SELECT round({k}::DOUBLE / 1.2e9::DOUBLE, 8)").fetchone()[0] for k in halves]
