@@ -247,11 +247,13 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
     could belong to is in both, so that classes keep no pair apart. Fingerprints of few
     shingles say little: pairs with a set of up to SHORT meet under the least hashes of
     either set, of which they have one in common if they are alike.
-    In a key each text is first compared with the least one. Texts of keys with more than
-    two are then searched once more among themselves, without loss: each two that are alike
-    share one of the rarest hashes of either set that other such texts hold too. They meet
-    under these, across groups only, and where the hashes from there on suffice; so a group
-    of copies costs little, and a crowd that shares a passage does not meet under it.
+    The two texts of a key are compared. Texts of keys with more than two are searched
+    among themselves, without loss: each two that are alike share one of the rarest hashes
+    of either set that other such texts hold too. They meet under these, across groups only,
+    and where the hashes from there on suffice; so a crowd that shares a passage does not
+    meet under it. Before all that are in different groups meet, one text of each group is
+    compared with the one that has most hashes behind, which brings most texts of a group
+    of near copies together by some pairs for each.
 
     With `exact`, sets of any size meet under their least hashes, of which each two that
     are alike share one: no pair is missed, at the price of a key for each fifth shingle.
@@ -333,43 +335,63 @@ def similar_documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "te
         texts = marked.select("mark", "text").join(known, "mark").groupBy("node").agg(F.min("text").alias("text"))
         return cut(texts.mapInArrow(shingles, "node long, set array<long>"))
 
+    def alike(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+        """The pairs (u, v) whose sets are alike."""
+        a, b = (sets.select(F.col("node").alias(n), F.col("set").alias(m)) for n, m in (("u", "su"), ("v", "sv")))
+        both = F.size(F.array_intersect("su", "sv"))
+        return pairs.join(a, "u").join(b, "v").where(both >= similarity * (F.size("su") + F.size("sv") - both) - 1e-9).select("u", "v")
+
     def linked(pairs: DataFrame) -> DataFrame:
-        """The pairs (u, v) that are alike."""
+        """The pairs (u, v) that are alike; bits drop most others before sets are made."""
         a, b = (nodes.select(F.col("node").alias(n), F.col("fps").alias(f), F.col("size").alias(m)) for n, f, m in (("u", "fu", "nu"), ("v", "fv", "nv")))
         like_size = F.least("nu", "nv") >= similarity * F.greatest("nu", "nv") - 1e-9
         close = cut(pairs.join(a, "u").join(b, "v").withColumn("n", F.least("nu", "nv")).where(like_size & within("fu", "fv", "n")).select("u", "v"))
-        sets = sets_of(close.select(F.col("u").alias("node")).union(close.select("v")).distinct())
-        a, b = (sets.select(F.col("node").alias(n), F.col("set").alias(m)) for n, m in (("u", "su"), ("v", "sv")))
-        both = F.size(F.array_intersect("su", "sv"))
-        return close.join(a, "u").join(b, "v").where(both >= similarity * (F.size("su") + F.size("sv") - both) - 1e-9).select("u", "v")
+        return alike(close, sets_of(close.select(F.col("u").alias("node")).union(close.select("v")).distinct()))
+
+    def enough(one: str, behind: str, other: str, beyond: str) -> Column:
+        """Whether two sets of these sizes, with so many shared hashes behind the one they meet under, can be alike."""
+        return (F.least(behind, beyond) + 1) * (1 + similarity) >= similarity * (F.col(one) + F.col(other)) - 1e-9
+
+    def grouped(spelled: DataFrame, rooted: DataFrame) -> DataFrame:
+        """The hashes of texts with their groups; those that one group has alone are done with."""
+        placed = spelled.join(rooted, "node", "left").select("h", "node", F.coalesce("root", "node").alias("root"), "size", "behind")
+        mixed = placed.groupBy("h").agg(F.min("root").alias("r"), F.max("root").alias("s")).where("r != s").select("h")
+        return cut(placed.join(mixed, "h"))
+
+    def stars(spelled: DataFrame) -> DataFrame:
+        """Pairs (u, v) under each hash: of each group the text with most hashes behind, with the one of all that has most."""
+        best = spelled.groupBy("h", "root").agg(F.max(F.struct("behind", "node", "size")).alias("x"))
+        first = best.groupBy("h").agg(F.max(F.struct("x", "root")).alias("y"))
+        met = best.select("h", "root", "x.*").join(first.select("h", F.col("y.root").alias("hub"), *(F.col(f"y.x.{c}").alias(f"{c}0") for c in ("behind", "node", "size"))), "h")
+        return met.where((F.col("root") != F.col("hub")) & enough("size", "behind", "size0", "behind0")).select(F.least("node", "node0").alias("u"), F.greatest("node", "node0").alias("v")).distinct()
 
     def spell(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches):
-            sets, own = ([x.values.to_numpy() for x in part.column(i)] for i in (2, 3))
+            sets, own = ([x.values.to_numpy() for x in part.column(i)] for i in (1, 2))
             found = [leading(hashes, mine, ranks, similarity) for hashes, mine in zip(sets, own, strict=True)]
             times = [len(hashes) for _, hashes in found]
             row = np.repeat(np.arange(part.num_rows), times)
             shared, size = np.array([n for n, _ in found], dtype=np.int64), np.array([len(hashes) for hashes in sets], dtype=np.int64)
             behind = [n - np.arange(1, k + 1) for (n, _), k in zip(found, times, strict=True)]
-            columns = [np.concatenate([h for _, h in found]), part.column(0).to_numpy()[row], part.column(1).to_numpy()[row], size[row], np.concatenate(behind)]
-            yield pa.record_batch([pa.array(c.astype(np.int64)) for c in columns], names=["h", "node", "root", "size", "behind"])
+            columns = [np.concatenate([h for _, h in found]), part.column(0).to_numpy()[row], size[row], np.concatenate(behind)]
+            yield pa.record_batch([pa.array(c.astype(np.int64)) for c in columns], names=["h", "node", "size", "behind"])
 
-    first = cut(linked(met.where("node != u and close").select("u", F.col("node").alias("v"))))
-    rooted = components(first)
+    # crowded texts meet below, so here only those of keys with two
+    rooted = components(linked(met.where("node != u and close and not crowded").select("u", F.col("node").alias("v"))))
     crowded = cut(met.where("crowded").select("node").distinct())
     if not crowded.isEmpty():
+        joined = lambda new: components(rooted.select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(new))
         sets = sets_of(crowded)
         ranks = rarity(sets)
         own = alone(sets, "set").groupBy("node").agg(F.collect_list("h").alias("own"))
-        spelled = sets.join(own, "node", "left").join(rooted, "node", "left").select("node", F.coalesce("root", "node"), "set", F.coalesce("own", F.array().cast("array<long>")))
-        spelled = cut(spelled.mapInArrow(spell, "h long, node long, root long, size long, behind long"))
-        mixed = cut(spelled.groupBy("h").agg(F.min("root").alias("r"), F.max("root").alias("s")).where("r != s").select("h"))
-        spelled = cut(spelled.join(mixed, "h"))
+        spelled = sets.join(own, "node", "left").select("node", "set", F.coalesce("own", F.array().cast("array<long>")))
+        spelled = grouped(cut(spelled.mapInArrow(spell, "h long, node long, size long, behind long")), rooted)
+        rooted = joined(alike(cut(stars(spelled)), sets))
+        spelled = grouped(spelled.drop("root"), rooted)
         one, two = (spelled.select(F.col("h").alias(f"h{i}"), F.col("node").alias(i), F.col("root").alias(f"r{i}"), F.col("size").alias(f"n{i}"), F.col("behind").alias(f"b{i}")) for i in "xy")
         across = (F.col("hx") == F.col("hy")) & (F.col("x") < F.col("y")) & (F.col("rx") != F.col("ry"))
-        enough = (F.least("bx", "by") + 1) * (1 + similarity) >= similarity * (F.col("nx") + F.col("ny")) - 1e-9
-        more = one.join(two, across & enough).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
-        rooted = components(first.unionByName(linked(more)))
+        more = one.join(two, across & enough("nx", "bx", "ny", "by")).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
+        rooted = joined(alike(cut(more), sets))
     classes = cut(nodes.join(rooted.withColumnRenamed("node", "member"), F.col("node") == F.col("member"), "left").select("node", "low", F.coalesce("root", "node").alias("root")))
     named = cut(classes.join(_least(classes), "root").select("node", "component_id"))
     return rows.join(named, "node").select(F.col("id").alias(id_col), "component_id")

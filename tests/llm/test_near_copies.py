@@ -97,3 +97,26 @@ def test_alike_sets_share_a_leading_hash():
             continue
         (_, a), (_, b) = simhash.leading(x, mine, ranks, 0.8), simhash.leading(y, yours[:0], ranks, 0.8)
         assert set(a.tolist()) & set(b.tolist())
+
+
+def test_a_group_of_near_copies_is_found_by_few_pairs(spark, monkeypatch):
+    """Each text met the least one of every key that it has: 20 pairs and more a text."""
+    rng = np.random.default_rng(9)
+    passage, texts = [f"p{i}" for i in range(200)], []
+    for i in range(400):
+        body = list(passage)
+        for at in rng.choice(200, size=int(rng.integers(1, 3)), replace=False):
+            body[at] = f"c{i}x{at}"
+        texts.append(" ".join(body))
+    pairs, cut = [], simhash.cut
+
+    def counted(df):
+        out = cut(df)
+        if out.columns == ["u", "v"]:
+            pairs.append(out.count())
+        return out
+
+    monkeypatch.setattr(simhash, "cut", counted)
+    got = found(spark, texts)
+    assert got == classes(texts)
+    assert sum(pairs) <= 4 * len(texts), pairs
